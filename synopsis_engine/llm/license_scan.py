@@ -9,8 +9,8 @@ copy is never missed. Candidates are verified by the share of the template's shi
 
 Templates are a fixed list of bounded size, so their tables are broadcast. Only DataFrame functions are used.
 
-Defined cases: null and empty texts match nothing; texts of fewer than five words match nothing; rows equal in id and text
-give one result row a template; an empty table gives no rows; other columns are ignored.
+Defined cases: null and empty texts match nothing; texts of fewer than five words match nothing; repeated rows give
+repeated results; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -73,19 +73,23 @@ def find_licenses(docs: DataFrame, templates: dict[str, str] | None = None) -> D
     listed = lambda values: F.array(*[F.lit(v).cast("long") for v in sorted(values)])
     every = listed(set().union(*by_size.values()))
 
-    rows = plain_docs(docs, "doc_id", "text").withColumn("words", _words(F.coalesce("text", F.lit(""))))
-    rows = rows.select("doc_id", F.xxhash64("doc_id", "text").alias("row"), _shingle_hashes(F.col("words")).alias("h"))
-    rows = rows.where(F.arrays_overlap("h", every))
-    rows = rows.withColumn("at", F.filter(F.transform("h", lambda x, i: F.struct(x.alias("x"), (i + 1).alias("i"))), lambda s: F.array_contains(every, s["x"])))
+    # `row` is not deterministic and is used to the end, so the optimizer moves nothing below the word split; and
+    # explode_outer brings no filter of its own. Either would carry the split into the lambdas, once for every word.
+    words = _words(F.coalesce("text", F.lit("")))
+    rows = plain_docs(docs, "doc_id", "text").select("doc_id", F.monotonically_increasing_id().alias("row"), words.alias("words"))
+    rows = rows.select("doc_id", "row", _shingle_hashes(F.col("words")).alias("h"))
+    numbered = F.transform("h", lambda x, i: F.struct(x.alias("x"), (i + 1).alias("i")))
+    known_at = F.filter(numbered, lambda s: F.array_contains(every, s["x"]))
+    rows = rows.withColumn("at", F.when(F.arrays_overlap("h", every), known_at).otherwise(F.array().cast("array<struct<x:bigint,i:int>>")))
     sizes = []
     for m, own in sorted(by_size.items()):
         last = F.greatest(F.lit(1), F.size("h") - m + 1)
         hit = F.filter("at", lambda s: F.array_contains(listed(own), s["x"]))
         around = F.transform(hit, lambda s: F.sequence(F.greatest(F.lit(1), F.least(s["i"] - m + 1, last)), F.least(s["i"], last)))
         sizes.append(F.transform(F.array_distinct(F.flatten(around)), lambda s: F.struct(F.lit(m).alias("m"), s.alias("start"), F.slice("h", s, m).alias("own"))))
-    windows = rows.select("doc_id", "row", F.explode(F.concat(*sizes)).alias("w")).select("doc_id", "row", "w.*")
-    banded = windows.withColumn("sig", _bands(F.col("own"))).select("doc_id", "row", "start", "own", "m", F.explode("sig").alias("s"))
-    signatures = known.withColumn("sig", _bands(F.col("shingles"))).select("license", "m", "shingles", F.explode("sig").alias("t"))
+    windows = rows.select("doc_id", "row", F.explode_outer(F.concat(*sizes)).alias("w")).where("w is not null").select("doc_id", "row", "w.*")
+    banded = windows.withColumn("sig", _bands(F.col("own"))).select("doc_id", "row", "start", "own", "m", F.explode_outer("sig").alias("s"))
+    signatures = spark.createDataFrame(held, known.schema).withColumn("sig", _bands(F.col("shingles"))).select("license", "m", "shingles", F.explode_outer("sig").alias("t"))
     same = (banded["m"] == signatures["m"]) & (banded["s.band"] == signatures["t.band"]) & (banded["s.value"] == signatures["t.value"])
     found = banded.join(F.broadcast(signatures), same).select(
         "doc_id", "row", "license", "start",
