@@ -90,6 +90,19 @@ def _(spark, d):
     return job(spark, d, UNEVEN).synopses().drop("window_end")
 
 
+WIDE = win.Sliding(16 * 3600, 3600)
+
+
+@add("cm_overlap16_bucketed", sql_cells(WIDE))
+def _(spark, d):
+    return CM.partial(win.bucket(events(spark, d), "ts", WIDE), ["window_start"], "user_id")
+
+
+@add("cm_overlap16_sliced", sql_cells(WIDE))
+def _(spark, d):
+    return job(spark, d, WIDE).synopses().drop("window_end")
+
+
 @add("cm_cells_stratified", sql_cells(H4, "event_type"))
 def _(spark, d):
     return job(spark, d, H4, output="stratified", partition_by="event_type").synopses().drop("window_end")
