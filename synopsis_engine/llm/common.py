@@ -7,7 +7,7 @@ import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Code points that separate words in the contracts: space and U+0009 to U+000D.
@@ -70,6 +70,12 @@ def chunks(
             yield batch.slice(start, batch.num_rows - start), texts
 
 
+def pinned(expression: Column) -> Column:
+    """The expression, evaluated once where it stands: the condition is always true but not deterministic, so the
+    optimizer neither moves a later filter below it nor copies it into the lambdas that use it."""
+    return F.when(F.monotonically_increasing_id() >= 0, expression)
+
+
 def plain_docs(docs: DataFrame, *columns: str) -> DataFrame:
     """Only the named columns, so that extra columns of any name cannot clash with the operator's own."""
     return docs.select(*[docs[c] for c in columns])

@@ -27,7 +27,7 @@ from re import _parser
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import scratch
+from .common import pinned, scratch
 
 #: Most strings that a part of an expression may stand for before it is cut at that point.
 MOST_STRINGS = 64
@@ -216,7 +216,7 @@ def find_spans(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     for i, rule in enumerate(rules):
         scan_all = trigram_query(rule.pattern) == ALL
         may = F.rlike(text, F.lit(rule.expression)) if scan_all else F.coalesce(F.col("_secret_rules"), F.lit(0)).bitwiseAND(F.lit(1 << i).cast("long")) != 0
-        joined = joined.withColumn(f"_steps{i}", F.when(may, _steps(text, rule)).otherwise(F.expr("array()").cast(STEP)))
+        joined = joined.withColumn(f"_steps{i}", pinned(F.when(may, _steps(text, rule)).otherwise(F.expr("array()").cast(STEP))))
     spans = F.array_sort(F.concat(*[_spans(F.col(f"_steps{i}"), rule, i) for i, rule in enumerate(rules)]))
     own = ["_key", "_secret_key", "_secret_rules", *[f"_steps{i}" for i in range(len(rules))]]
     return joined.withColumn("secret_spans", spans).drop(*own)
