@@ -10,8 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import windows as win
-from .functions.hashing import PRIME, fingerprint, sql_fingerprint, sql_row_hash, sql_sign_hash
-from .operators import baselines, evaluate, late, sequential
+from .functions.hashing import sql_fingerprint, sql_row_hash, sql_sign_hash
+from .operators import baselines, late, sequential
 from .operators.cells import BloomFilter, CountMin, CuckooFilter, DDSketch, EquiDepthHistogram, EquiWidthHistogram, FastAgms, HyperLogLog
 from .operators.samples import BiasedReservoir, FifoSample, ReservoirSample
 from .operators.wavelet import HaarWavelet, Manager, SliceManager, local_left, local_right
@@ -953,5 +953,3 @@ def oracle_sql() -> dict[str, str]:
 
     return SQL | catalog_relational.SQL
 
-
-_ = (PRIME, fingerprint, evaluate)

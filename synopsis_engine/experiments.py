@@ -32,7 +32,7 @@ def session(cores: int) -> SparkSession:
 
 
 def builders(spark: SparkSession, d: str, scope: list[str]) -> dict:
-    """One build of each synopsis with the parameters of the paper's table, globally or by `scope`."""
+    """One build of each synopsis with its preset parameters, globally or by `scope`."""
     li = table(spark, d, "lineitem").withColumn("p", F.col("l_partkey") % 256)
     cells = {
         "equi_width": (EquiWidthHistogram(lo=0.0, hi=110000.0, **PRESETS["equi_width"]), "l_extendedprice"),

@@ -331,7 +331,7 @@ class CuckooFilter(CellSynopsis):
         return states.groupBy(*scope).agg((F.sum("v") / (self.buckets * self.slots)).alias("load"))
 
 
-#: Parameters of the paper's comparison of cores.
+#: Parameters of the published comparison of cores.
 PRESETS = {
     "equi_width": {"n_buckets": 1000},
     "equi_depth": {"n_buckets": 1000, "alpha": 0.1},

@@ -5,7 +5,6 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from ..functions import windows as win
 from ..operators import evaluate
@@ -28,7 +27,7 @@ class SynopsisJob:
     arrival: str = "q_arrival"
     q_ts: str = "q_ts"
     newest: int = 120
-    windowing: str = "paper"
+    windowing: str = "planned"  # or bucketing or slicing, whatever the plan says
     divide: str = "splits"
 
     def validate(self) -> None:
@@ -61,7 +60,7 @@ class SynopsisJob:
         if isinstance(w, win.CountWindow):
             rows = win.count_window(data, w)  # data carries idx
             return s.partial(rows, [*self.scope, "window_id"], self.key)
-        if choice.windowing == "bucketing":
+        if (choice.windowing if self.windowing == "planned" else self.windowing) == "bucketing":
             return s.partial(win.bucket(data, self.ts, w), [*self.scope, "window_start", "window_end"], self.key)
         slices = s.partial(win.slice_of(data, self.ts, w), [*self.scope, "slice_start"], self.key)
         return s.combine([*self.scope, "window_start", "window_end"], win.assemble(slices, w))
@@ -86,5 +85,3 @@ def per_window(states: DataFrame, scope: list[str], fn) -> DataFrame:
     """A user's function over the states of each window: fn takes and gives a DataFrame grouped by scope."""
     return fn(states, scope)
 
-
-_ = F
