@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_CLASS, scratch
+from .common import SPACE_CLASS, pinned, scratch
 from .folds import bounded_sample
 
 WINDOW, SAMPLE_ROWS = 5, 512
@@ -66,19 +66,19 @@ def _touching(rows: str, field: str) -> Column:
 
 def with_words(docs: DataFrame) -> DataFrame:
     """docs with _words and n_words of column text."""
-    return docs.withColumn("_words", words_of(F.coalesce("text", F.lit("")))).withColumn("n_words", F.size("_words").cast("long"))
+    return docs.withColumn("_words", pinned(words_of(F.coalesce("text", F.lit(""))))).withColumn("n_words", F.size("_words").cast("long"))
 
 
 def with_repeats(worded: DataFrame) -> DataFrame:
     """worded with n_repeat_words. Each step is a column of its own, so that no lambda evaluates it again."""
     n = F.col("n_words").cast("int")
-    hashed = worded.withColumn("_hashes", window_hashes(F.col("_words"), n))
+    hashed = worded.withColumn("_hashes", pinned(window_hashes(F.col("_words"), n)))
     numbered = F.transform("_hashes", lambda h, i: F.struct(h.alias("h"), (i + 1).alias("i")))
     maybe = F.size(F.array_distinct("_hashes")) < F.size("_hashes")
-    ordered = hashed.withColumn("_ordered", F.when(maybe, F.array_sort(numbered)).otherwise(F.array().cast("array<struct<h:bigint,i:int>>")))
-    likely = ordered.withColumn("_likely", _touching("_ordered", "h"))
+    ordered = hashed.withColumn("_ordered", pinned(F.when(maybe, F.array_sort(numbered)).otherwise(F.array().cast("array<struct<h:bigint,i:int>>"))))
+    likely = ordered.withColumn("_likely", pinned(_touching("_ordered", "h")))
     window = lambda x: F.struct(F.array_join(F.slice("_words", x["i"], WINDOW), " ").alias("w"), x["i"].alias("i"))
-    named = likely.withColumn("_named", F.array_sort(F.transform("_likely", window)))
+    named = likely.withColumn("_named", pinned(F.array_sort(F.transform("_likely", window))))
     starts = named.withColumn("_starts", F.transform(_touching("_named", "w"), lambda x: x["i"]))
     out = starts.withColumn("n_repeat_words", _covered(F.col("_starts")).cast("long"))
     return out.drop("_hashes", "_ordered", "_likely", "_named", "_starts")
@@ -115,11 +115,17 @@ METHOD_RULES = (
 )
 
 
-def estimate(measured: DataFrame, rules: tuple[Rule, ...], key: str = "doc_id", rows: int = SAMPLE_ROWS) -> list[tuple[Rule, float, float]]:
-    """Each rule with its cost (seconds a row) and the share of rows it rejects, on at most `rows` rows of least hash."""
+def sampled(docs: DataFrame, rows: int) -> DataFrame:
+    """At most `rows` documents: ids of least hash are chosen without their texts, and the few are broadcast back."""
+    chosen = bounded_sample(docs.select("doc_id").where("doc_id is not null"), "doc_id", rows).distinct()
+    return docs.join(F.broadcast(chosen), "doc_id").limit(rows)
+
+
+def estimate(measured: DataFrame, rules: tuple[Rule, ...]) -> list[tuple[Rule, float, float]]:
+    """Each rule with its cost (seconds a row) and the share of rows it rejects, on the rows of a sample."""
     spark = measured.sparkSession
     path = scratch(spark, "rule-sample")
-    bounded_sample(measured, key, rows).write.parquet(path)
+    measured.write.parquet(path)
     sample = spark.read.parquet(path)
     out = []
     for rule in rules:
@@ -145,8 +151,7 @@ def first_rejection(rules: list[Rule]) -> Column:
 def judged(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> DataFrame:
     """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, rejected_by."""
     docs = docs.select("doc_id", "text")
-    sample = bounded_sample(docs, "doc_id", sample_rows)
-    order = in_order(estimate(measures(sample), METHOD_RULES, rows=sample_rows))
+    order = in_order(estimate(measures(sampled(docs, sample_rows)), METHOD_RULES))
     base = F.expr(" or ".join(f"({r.rejects})" for r in BASE_RULES))
     out = measures(docs).withColumn("base_failed", base)
     out = out.withColumn("rejected_by", F.when(F.col("base_failed"), F.lit("base")).otherwise(first_rejection(order)))
