@@ -13,7 +13,9 @@ import numpy as np
 U64 = np.uint64
 FULL = U64(0xFFFFFFFFFFFFFFFF)
 #: planes between looks at whether a block can be abandoned; words of a block
-LOOK, BLOCK_WORDS = 8, 512
+LOOK, BLOCK_WORDS = 8, 256
+#: fingerprints that are compared with a block at once
+QUERIES = 64
 #: groups up to this size are compared pair by pair in lanes that run over many groups
 SMALL = 8
 
@@ -21,6 +23,8 @@ SMALL = 8
 def to_planes(rows: np.ndarray) -> np.ndarray:
     """(n, k) words of 64 bits to (64 k, ceil(n / 64)) words: bit planes."""
     n = len(rows)
+    if not n:
+        return np.zeros((rows.shape[1] * 64, 0), U64)
     bits = np.unpackbits(np.ascontiguousarray(rows).view(np.uint8).reshape(n, -1), axis=1, bitorder="little")
     packed = np.packbits(bits.T, axis=1, bitorder="little")
     wide = np.zeros((packed.shape[0], -(-n // 64) * 8), np.uint8)
@@ -33,29 +37,35 @@ def _lanes(mask: np.ndarray, n: int) -> np.ndarray:
 
 
 def _within(planes: np.ndarray, flips: np.ndarray, radius: int) -> np.ndarray:
-    """Words of lanes whose set bits, after flipping the planes named by flips, number at most radius."""
-    out = np.zeros(planes.shape[1], U64)
+    """(queries, words): lanes whose set bits number at most radius, after flipping the planes that flips (planes,
+    queries) names for each query."""
+    n, q = flips.shape
+    out = np.zeros((q, planes.shape[1]), U64)
     k = max(1, int(radius + 1).bit_length())
     start = (1 << k) - 1 - radius
     for a in range(0, planes.shape[1], BLOCK_WORDS):
         block = planes[:, a : a + BLOCK_WORDS]
-        count = [np.full(block.shape[1], FULL if start >> j & 1 else U64(0), U64) for j in range(k)]
-        beyond = np.zeros(block.shape[1], U64)
-        for p in range(len(block)):
-            carry = block[p] ^ flips[p]
+        shape = (q, block.shape[1])
+        count = [np.full(shape, FULL if start >> j & 1 else U64(0), U64) for j in range(k)]
+        beyond, carry, spare = (np.zeros(shape, U64) for _ in range(3))
+        for p in range(n):
+            np.bitwise_xor(block[p], flips[p][:, None], out=carry)
             for j in range(k):
-                count[j], carry = count[j] ^ carry, count[j] & carry
-            beyond |= carry
-            if p % LOOK == LOOK - 1 and (beyond == FULL).all():
+                np.bitwise_and(count[j], carry, out=spare)
+                np.bitwise_xor(count[j], carry, out=count[j])
+                carry, spare = spare, carry
+            np.bitwise_or(beyond, carry, out=beyond)
+            if p % LOOK == LOOK - 1 and p + 1 > radius and (beyond == FULL).all():
                 break
-        out[a : a + BLOCK_WORDS] = ~beyond
+        np.bitwise_not(beyond, out=out[:, a : a + BLOCK_WORDS])
     return out
 
 
-def near(planes: np.ndarray, one: np.ndarray, n: int, radius: int) -> np.ndarray:
-    """Which of the n fingerprints in planes are within radius of one."""
-    bits = np.unpackbits(one.view(np.uint8), bitorder="little")
-    return _lanes(_within(planes, np.where(bits, FULL, U64(0)), radius), n)
+def near(planes: np.ndarray, some: np.ndarray, n: int, radius: int) -> np.ndarray:
+    """(queries, n): which of the n fingerprints in planes are within radius of each row of `some` (queries, k)."""
+    bits = np.unpackbits(np.ascontiguousarray(some).view(np.uint8).reshape(len(some), -1), axis=1, bitorder="little")
+    mask = _within(planes, np.where(bits.T, FULL, U64(0)), radius)
+    return np.unpackbits(mask.view(np.uint8).reshape(len(some), -1), axis=1, count=n, bitorder="little").astype(bool)
 
 
 def near_pairs(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
@@ -63,26 +73,40 @@ def near_pairs(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
     if not len(a):
         return np.zeros(0, bool)
     planes = to_planes(a ^ b)
-    return _lanes(_within(planes, np.zeros(len(planes), U64), radius), len(a))
+    return _lanes(_within(planes, np.zeros((len(planes), 1), U64), radius)[0], len(a))
 
 
 def forest(rows: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Links (i, j) that connect what is connected within radius: a spanning forest, one scan a row."""
-    left, links = np.arange(len(rows)), []
-    while len(left):
-        queue, left = [int(left[0])], left[1:]
-        planes, held = to_planes(rows[left]) if len(left) else None, left
-        gone = np.zeros(len(held), bool)
-        while queue and not gone.all():
-            i = queue.pop()
-            hit = np.flatnonzero(near(planes, rows[i], len(held), radius) & ~gone)
-            gone[hit] = True
-            links += [(i, int(j)) for j in held[hit]]
-            queue += held[hit].tolist()
-            if gone.sum() * 2 > len(gone) and len(gone) > 1024:
-                held, gone = held[~gone], np.zeros(int((~gone).sum()), bool)
-                planes = to_planes(rows[held]) if len(held) else None
-        left = held[~gone]
+    """Links (i, j) that connect what is connected within radius: a spanning forest.
+
+    Trees grow one after the other. Up to QUERIES rows of a tree are compared at once with the rows that no tree holds
+    yet; found rows leave the lanes, so a large group of near copies costs a scan a row over ever fewer lanes. Seeds are
+    compared in the same number: those without any neighbour are done together, the first other one starts a tree, and
+    the rest go back.
+    """
+    links: list[tuple[int, int]] = []
+    held, planes = np.arange(len(rows)), to_planes(rows)
+    free, queue = np.ones(len(rows), bool), []
+    while free.any():
+        if queue:
+            tile, queue = np.array(queue[:QUERIES]), queue[QUERIES:]
+            hits = near(planes, rows[tile], len(held), radius) & free
+        else:
+            seeds = np.flatnonzero(free)[:QUERIES]
+            hits = near(planes, rows[held[seeds]], len(held), radius) & free
+            hits[np.arange(len(seeds)), seeds] = False
+            linked = np.flatnonzero(hits.any(axis=1))
+            free[seeds if not len(linked) else np.setdiff1d(seeds, seeds[linked[1:]])] = False
+            tile, hits = held[seeds[linked[:1]]], hits[linked[:1]] & free
+        found = np.flatnonzero(hits.any(axis=0)) if len(tile) else np.zeros(0, int)
+        if len(found):
+            by = tile[hits[:, found].argmax(axis=0)]
+            links += list(zip(by.tolist(), held[found].tolist(), strict=True))
+            free[found] = False
+            queue += held[found].tolist()
+        if len(held) > 256 and 2 * np.count_nonzero(free) < len(held):
+            held = held[free]
+            planes, free = to_planes(rows[held]), np.ones(len(held), bool)
     return links
 
 

@@ -27,7 +27,7 @@ from sentencepiece import sentencepiece_model_pb2 as proto
 
 from .common import chunks, plain_docs
 
-CACHE = 1 << 19
+CACHE = 1 << 17
 RESULT = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 

@@ -183,7 +183,7 @@ def wide_prints(texts: list[bytes], k: int, words: int, keys: int) -> tuple[np.n
 
 
 def _wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for part, texts in chunks(batches):
+    for part, texts in chunks(batches, limit=1 << 20):
         fp, least = wide_prints(texts, WIDE_SHINGLE, WIDE_WORDS, WIDE_KEYS)
         held = pa.ListArray.from_arrays(np.arange(0, least.size + 1, WIDE_KEYS, dtype=np.int32), pa.array(least.view(np.int64).ravel()))
         raw = pa.array([x.tobytes() for x in fp])

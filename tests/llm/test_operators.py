@@ -335,6 +335,20 @@ def test_fingerprint_by_hand():
         assert near_dedup.fingerprint(text.encode()) == plain(text)
 
 
+def find(parent, x):
+    while parent[x] != x:
+        x = parent[x]
+    return x
+
+
+def unite(links, n):
+    parent = list(range(n))
+    for a, b in links:
+        a, b = find(parent, a), find(parent, b)
+        parent[max(a, b)] = min(a, b)
+    return parent
+
+
 def test_bit_slices():
     rng = np.random.default_rng(3)
     base = rng.integers(0, 1 << 63, (5, 2), dtype=np.uint64)
@@ -345,8 +359,11 @@ def test_bit_slices():
     distance = lambda a, b: sum((int(x) ^ int(y)).bit_count() for x, y in zip(a, b, strict=True))
     planes = bitslice.to_planes(rows)
     for radius in (0, 2, 7):
-        got = bitslice.near(planes, rows[11], len(rows), radius)
-        assert got.tolist() == [distance(rows[11], r) <= radius for r in rows]
+        got = bitslice.near(planes, rows[[11, 5]], len(rows), radius)
+        assert got.tolist() == [[distance(rows[q], r) <= radius for r in rows] for q in (11, 5)]
+        parts = lambda links: {frozenset(i for i in range(300) if find(p, i) == r) for p in [unite(links, 300)] for r in {find(p, i) for i in range(300)}}
+        every = [(a, b) for a in range(300) for b in range(a) if distance(rows[a], rows[b]) <= radius]
+        assert parts(bitslice.forest(rows[:300], radius)) == parts(every)
         a, b = rows[:-1], rows[1:]
         assert bitslice.near_pairs(a, b, radius).tolist() == [distance(x, y) <= radius for x, y in zip(a, b, strict=True)]
 
