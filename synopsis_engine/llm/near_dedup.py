@@ -7,7 +7,9 @@ Two settings of one method:
 * `similar_groups`: for documents of a similarity of 0.8 or more on five-word shingles. Fingerprints have 256 bits and
   the radius covers that similarity (`similar_radius`); tables are keyed by the least value of each of eight hashes
   over the shingles, and two documents of similarity s share none of the eight with probability (1 - s) ** 8, which is
-  under three in a million at 0.8.
+  under three in a million at 0.8. Fingerprints only say which texts have to be compared: what they connect is grouped
+  again by the exact Jaccard similarity of the distinct shingles (`exact_links`), all members of a group being
+  comparable with each other, so that no link depends on which Hamming links were found first.
 
 Equal fingerprints are one node from the start (partial aggregation before the exchange), so copies cost no links. In a
 table, rows of one key are compared bit-sliced (`bitslice`). Keys with more than `hot` fingerprints are dealt again by
@@ -123,7 +125,7 @@ def _links(batches: Iterator[pa.RecordBatch], radius: int, words: int) -> Iterat
         if words == 1:
             fp = raw.to_numpy(zero_copy_only=False).astype(np.int64).view(U64)[:, None]
         else:
-            fp = np.frombuffer(b"".join(raw.to_pylist()), U64).reshape(-1, words)
+            fp = np.frombuffer(b"".join(x[: 8 * words] for x in raw.to_pylist()), U64).reshape(-1, words)
         key = np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (1, 2)], axis=1)
         if rest is not None:
             key, fp, raw = np.concatenate((rest[0], key)), np.concatenate((rest[1], fp)), pa.concat_arrays([rest[2], raw])
@@ -163,30 +165,95 @@ def fingerprint_groups(docs: DataFrame, hot: int = HOT) -> DataFrame:
 
 
 def similar_radius(similarity: float = WIDE_SIMILARITY, bits: int = 64 * WIDE_WORDS) -> int:
-    """Bits that differ between fingerprints of shingle sets of this Jaccard similarity: the mean plus one deviation."""
-    p = math.acos(2 * similarity / (1 + similarity)) / math.pi
-    return round(bits * p + math.sqrt(bits * p * (1 - p)))
+    """Bits that differ between fingerprints of shingle sets of this Jaccard similarity: the mean plus four deviations.
 
+    Sets of few shingles differ in more bits than large ones do: four shingles against five in 3 of 16 bits.
+    """
+    p = max(math.acos(2 * similarity / (1 + similarity)) / math.pi, 3 / 16)
+    return round(bits * p + 4 * math.sqrt(bits * p * (1 - p)))
 
-def wide_prints(texts: list[bytes], k: int, words: int, keys: int) -> tuple[np.ndarray, np.ndarray]:
-    """Fingerprints (n, words) and least hash values (n, keys) over the distinct k-word shingles of each text."""
+
+def shingle_sets(texts: list[bytes], k: int) -> Iterator[np.ndarray]:
+    """Hashes of the distinct k-word shingles of each text, sorted; of all words if they are fewer."""
     scan = bytescan.Scan([t.lower() for t in texts], bytescan.SPACED)
     h = scan.hashes()
+    for a, b in zip(scan.first[:-1].tolist(), scan.first[1:].tolist(), strict=True):
+        yield np.unique(bytescan.grams(h[a:b], min(k, b - a))) if b > a else np.zeros(0, U64)
+
+
+def exact_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Links (i, j) that connect what pairs of this Jaccard similarity or more connect: a spanning forest.
+
+    Trees grow one after the other; a member is compared with all that no tree holds yet, in one pass over their shingles.
+    """
+    links: list[tuple[int, int]] = []
+    size = np.fromiter(map(len, sets), np.int64, len(sets))
+    held = np.flatnonzero(size)
+    if len(held) < 2:
+        return links
+    ids = np.unique(np.concatenate([sets[i] for i in held]), return_inverse=True)[1]
+    ends = np.cumsum(size[held])
+    own = dict(zip(held.tolist(), np.split(ids, ends[:-1]), strict=True))
+    mark, free, queue = np.zeros(int(ids.max()) + 1, bool), np.ones(len(held), bool), []
+    while free.any():
+        if queue:
+            one = queue.pop()
+        else:
+            at = int(free.argmax())
+            one, free[at] = int(held[at]), False
+        mark[own[one]] = True
+        common = np.add.reduceat(mark[ids], np.concatenate(([0], ends[:-1])), dtype=np.int64)
+        mark[own[one]] = False
+        found = held[hit := free & (common >= similarity * (size[held] + size[one] - common))].tolist()
+        links += [(one, j) for j in found]
+        free[hit] = False
+        queue += found
+        if 2 * np.count_nonzero(free) < len(held) and free.any():
+            held, free = held[free], np.ones(np.count_nonzero(free), bool)
+            ids, ends = np.concatenate([own[i] for i in held.tolist()]), np.cumsum(size[held])
+    return links
+
+
+def _exact(batches: Iterator[pa.RecordBatch], k: int, similarity: float) -> Iterator[pa.RecordBatch]:
+    """Links of the groups in a partition sorted by root; a group may go on in the next batch."""
+    kind = pa.schema([("u", pa.binary()), ("v", pa.binary())])
+    root, names, sets = None, [], []
+
+    def out() -> pa.RecordBatch:
+        pairs = exact_links(sets, similarity)
+        return pa.RecordBatch.from_arrays([pa.array([names[x[e]] for x in pairs], pa.binary()) for e in (0, 1)], schema=kind)
+
+    for part, texts in chunks(batches, limit=1 << 20):
+        for at, name, found in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), shingle_sets(texts, k), strict=True):
+            if at != root:
+                if len(sets) > 1:
+                    yield out()
+                root, names, sets = at, [], []
+            names.append(name)
+            sets.append(found)
+    if len(sets) > 1:
+        yield out()
+
+
+def wide_prints(texts: list[bytes], k: int, words: int, keys: int) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+    """Fingerprints (n, words) and least hash values (n, keys) over the distinct k-word shingles of each text, and a
+    digest of these, which tells sets of one fingerprint apart."""
     fp, least = np.zeros((len(texts), words), U64), np.zeros((len(texts), keys), U64)
-    for i, (a, b) in enumerate(zip(scan.first[:-1].tolist(), scan.first[1:].tolist(), strict=True)):
-        if a == b:
+    digests = []
+    for i, g in enumerate(shingle_sets(texts, k)):
+        digests.append(xxhash.xxh3_128_digest(g.tobytes()))
+        if not len(g):
             continue
-        g = np.unique(bytescan.grams(h[a:b], min(k, b - a)))
         fp[i] = majority(np.stack([bytescan.mix(g ^ U64(bytescan.MIX_A * (j + 1) & (1 << 64) - 1)) for j in range(words)], axis=1))
         least[i] = [(g * U64(bytescan.BYTE_BASE + 2 * j)).min() for j in range(keys)]
-    return fp, least
+    return fp, least, digests
 
 
 def _wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for part, texts in chunks(batches, limit=1 << 20):
-        fp, least = wide_prints(texts, WIDE_SHINGLE, WIDE_WORDS, WIDE_KEYS)
+        fp, least, digests = wide_prints(texts, WIDE_SHINGLE, WIDE_WORDS, WIDE_KEYS)
         held = pa.ListArray.from_arrays(np.arange(0, least.size + 1, WIDE_KEYS, dtype=np.int32), pa.array(least.view(np.int64).ravel()))
-        raw = pa.array([x.tobytes() for x in fp])
+        raw = pa.array([x.tobytes() + d for x, d in zip(fp, digests, strict=True)], pa.binary())
         yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw, held], ["doc_id", "row", "fp", "least_hashes"])
 
 
@@ -197,5 +264,9 @@ def similar_groups(docs: DataFrame, row: str, radius: int | None = None) -> Data
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
     nodes = cut(prints.groupBy("fp").agg(F.min(order).alias("least"), F.min("least_hashes").alias("least_hashes")))
     tables = nodes.select("fp", F.posexplode("least_hashes").alias("part", "key")).withColumn("part", F.col("part").cast("long"))
-    links = _linked(tables, similar_radius() if radius is None else radius, WIDE_WORDS, width)
+    near = components(_linked(tables, similar_radius() if radius is None else radius, WIDE_WORDS, width))
+    known = nodes.join(near, nodes.fp == near.node).select("root", "fp", F.col("least.row").alias("_least"))
+    texts = docs.select(F.col(row).alias("_at"), "text").join(known, F.col("_at") == F.col("_least")).select("root", "fp", "text")
+    members = texts.repartition(width, "root").sortWithinPartitions("root", "fp")
+    links = members.mapInArrow(partial(_exact, k=WIDE_SHINGLE, similarity=WIDE_SIMILARITY), "u binary, v binary")
     return _grouped(prints.select("doc_id", "row", "fp"), nodes, links)
