@@ -536,6 +536,47 @@ def _(spark, d):
     return _rounded(FULL.range_sum_by_keys(FULL.partial(seq, [], "idx", "value", levels), blocks, [], levels))
 
 
+# The same over the whole sequence: levels follow from its length, and every index is asked.
+
+SQL_HAAR_ALL = f"""{SQL_SEQ}, lv as (select unnest(range(greatest(1, length(bin(max(idx)))))) as l from seq),
+ h as (select l::int as lvl, (idx >> (l + 1))::bigint as pos, sum(case when (idx >> l) % 2 = 0 then value else -value end)::bigint as diff
+ from seq, lv group by all union all select -1, 0, sum(value)::bigint from seq)"""
+
+
+def _whole(spark, d) -> tuple[DataFrame, int, int]:
+    """The sequence, its length and its levels."""
+    seq = line_sequence(spark, d)
+    n = table(spark, d, "lineitem").count()
+    return seq, n, max(1, (n - 1).bit_length())
+
+
+def _every_index(spark, n: int) -> DataFrame:
+    return spark.range(n).select(F.col("id").alias("i"))
+
+
+@add("haar_coeffs_all", f"with {SQL_HAAR_ALL} select lvl, pos, diff from h")
+def _(spark, d):
+    seq, _, levels = _whole(spark, d)
+    return FULL.partial(seq, [], "idx", "value", levels)
+
+
+@add(
+    "haar_topn_all",
+    f"with {SQL_HAAR_ALL} select lvl, pos, diff from (select *, row_number() over (partition by lvl = -1 order by diff * diff / pow(2.0::double, lvl + 1) desc, lvl, pos) as rn from h) where rn <= 64",
+)
+def _(spark, d):
+    seq, _, levels = _whole(spark, d)
+    return TRIMMED.partial(seq, [], "idx", "value", levels)
+
+
+for _name in ("haar_point_all", "haar_reconstruct_all"):
+
+    @add(_name, f"with {SQL_SEQ} select idx as i, value::double as estimate from seq")
+    def _(spark, d):
+        seq, n, levels = _whole(spark, d)
+        return _rounded(FULL.point(FULL.partial(seq, [], "idx", "value", levels), _every_index(spark, n), [], levels))
+
+
 @add(
     "haar_embeddings",
     """with e as (select vec_id, unnest(range(64)) as idx, unnest(embedding)::double as x from embeddings),
@@ -578,6 +619,37 @@ def _(spark, d):
     return _rounded(MANAGER.point(MANAGER.register(_prefix(spark, d), [], "idx", "value"), asked, []))
 
 
+def _whole_manager(spark, d) -> tuple[Manager, DataFrame, int]:
+    """A manager of the whole sequence, its cells and the length."""
+    seq, n, _ = _whole(spark, d)
+    m = Manager(FULL, PARTS, max(1, (max(0, n - 1) // PARTS).bit_length()))
+    return m, m.register(seq, [], "idx", "value"), n
+
+
+#: A range from every STEP-th index, SPAN long or up to the end, and the whole range: together they cover every index.
+STEP, SPAN = 1009, 50_000
+
+
+@add(
+    "manager_range_sum_all",
+    f"""with {SQL_SEQ}, c as (select idx, value, sum(value) over (order by idx) as upto from seq), n as (select count(*) as n from seq),
+ q as (select idx // {STEP} + 1 as q_id, idx as l, least(n - 1, idx + {SPAN - 1}) as r from seq, n where idx % {STEP} = 0 union all select 0, 0, n - 1 from n)
+ select q_id, l, r, (b.upto - a.upto + a.value)::double as estimate from q join c a on a.idx = l join c b on b.idx = r""",
+)
+def _(spark, d):
+    m, cells, n = _whole_manager(spark, d)
+    first = F.col("id") * STEP
+    spans = spark.range(-(-n // STEP)).select((F.col("id") + 1).alias("q_id"), first.alias("l"), F.least(F.lit(n - 1).cast("long"), first + SPAN - 1).alias("r"))
+    whole = spark.range(1 if n else 0).select(F.col("id").alias("q_id"), F.col("id").alias("l"), F.lit(n - 1).cast("long").alias("r"))
+    return _rounded(m.range_sum(cells, spans.union(whole), []))
+
+
+@add("manager_point_all", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq")
+def _(spark, d):
+    m, cells, n = _whole_manager(spark, d)
+    return _rounded(m.point(cells, _every_index(spark, n), []))
+
+
 @add(
     "manager_local_ranges",
     f"""select q_id, p::int as p, greatest(0, (l // 4) + case when l // 4 * 4 + p < l then 1 else 0 end)::bigint as local_l,
