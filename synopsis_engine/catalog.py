@@ -669,8 +669,7 @@ def _(spark, d):
 )
 def _(spark, d):
     rows = win.slice_of(events(spark, d), "ts", H4).withColumn("value", F.round(F.col("value") * 100).cast("long"))
-    levels = 13
-    sm = SliceManager(FULL, levels)
+    sm = SliceManager.sized(FULL, rows, "slice_start")
     cells, slices = sm.register(rows, "slice_start", ["ts", "event_id"], "value")
     placed = win.assemble(slices.withColumn("s", F.col("slice_start")), H4).select("window_start", F.col("s").alias("slice_start"), "n")
     sizes = placed.groupBy("window_start").agg(F.sum("n").alias("k")).where("k >= 6")

@@ -39,8 +39,11 @@ class HaarWavelet:
         return cells.agg(F.sum(signed).alias("diff"))
 
     def partial(self, df: DataFrame, scope: list[str], idx: str, value: str, levels: int) -> DataFrame:
-        """scope, lvl, pos, diff; the total stands as the cell (-1, 0). 2**levels is the padded length."""
-        rows = df.select(*scope, F.col(idx).cast("long").alias("at"), F.col(value).alias("s"))
+        """scope, lvl, pos, diff; the total stands as the cell (-1, 0). 2**levels is the padded length: an index outside
+        of it fails, as its block would have no parent."""
+        at = F.col(idx).cast("long")
+        outside = F.raise_error(F.concat(F.lit(f"index outside of 2**{levels}: "), at.cast("string"))).cast("long")
+        rows = df.select(*scope, F.when((at < 0) | (at >= 1 << levels), outside).otherwise(at).alias("at"), F.col(value).alias("s"))
         low = min(levels, self.block_bits)
         parts = [self._levels(rows, scope, 0, low)] if low else []
         if levels > low:
@@ -69,7 +72,7 @@ class HaarWavelet:
         half = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("lvl"))
         start = F.col("pos") * half * 2
         more = self.overlap(left, right, start, start + half) - self.overlap(left, right, start + half, start + half * 2)
-        whole = F.col("diff") * F.greatest(F.lit(0), right - left + 1) / (1 << levels)
+        whole = F.col("diff") * self.overlap(left, right, F.lit(0), F.lit(1 << levels)) / (1 << levels)
         return F.when(F.col("lvl") == -1, whole).otherwise(F.col("diff") * more / (half * 2))
 
     def range_sum(self, cells: DataFrame, queries: DataFrame, on: list[str], levels: int) -> DataFrame:
@@ -148,6 +151,12 @@ class SliceManager:
     wavelet: HaarWavelet
     levels: int
 
+    @classmethod
+    def sized(cls, wavelet: HaarWavelet, df: DataFrame, slice_col: str) -> SliceManager:
+        """A manager whose wavelets hold the largest slice of df."""
+        most = df.groupBy(slice_col).agg(F.count("*").alias("n")).agg(F.max("n")).head()[0] or 1
+        return cls(wavelet, max(1, (most - 1).bit_length()))
+
     def register(self, df: DataFrame, slice_col: str, order: list[str], value: str) -> tuple[DataFrame, DataFrame]:
         """Cells of each slice, and the slices with n, the number of their elements."""
         local = df.withColumn("_j", (F.row_number().over(W.partitionBy(slice_col).orderBy(*order)) - 1).cast("long"))
