@@ -677,6 +677,26 @@ def _(spark, d):
     return _rounded(sm.range_sum(cells, placed, asked, "slice_start", "window_start"))
 
 
+SQL_NESTED = f"""with {SQL_EV}, w as (select ev.*, time_bucket(interval '1 hour', ts) - to_seconds(k * 3600) as window_start from ev, range(4) t(k)),
+ n as (select *, row_number() over (partition by window_start order by idx) - 1 as j, count(*) over (partition by window_start) as k from w),
+ c as (select *, sum(value) over (partition by window_start order by j) as upto from n),
+ q as (select window_start, f as q_id, case f when 0 then 0 when 1 then k // 3 else k // 2 end as l, case f when 0 then k - 1 when 1 then k // 2 else k // 2 end as r
+  from (select distinct window_start, k from n), range(3) t(f))
+select q.window_start, q_id, q.l::bigint as l, q.r::bigint as r, (b.upto - a.upto + a.value)::double as estimate from q
+ join c a on a.window_start = q.window_start and a.j = q.l join c b on b.window_start = q.window_start and b.j = q.r"""
+
+
+@add("nested_manager_range_sum", SQL_NESTED)
+def _(spark, d):
+    ev = events(spark, d).withColumn("value", F.round(F.col("value") * 100).cast("long"))
+    rows = win.global_index(ev, F.unix_timestamp("ts"), ["ts", "event_id"]).select("idx", "ts", "value")
+    sizes = win.bucket(rows, "ts", H4).groupBy("window_start").agg(F.count("*").alias("k"))
+    third, half = F.floor(F.col("k") / 3).cast("long"), F.floor(F.col("k") / 2).cast("long")
+    spans = [F.struct(F.lit(q).cast("long").alias("q_id"), a.alias("l"), b.alias("r")) for q, (a, b) in enumerate(((F.lit(0).cast("long"), F.col("k") - 1), (third, half), (half, half)))]
+    asked = sizes.select("window_start", F.explode(F.array(*spans)).alias("x")).select("window_start", "x.*")
+    return _rounded(SynopsisJob(rows, FULL, "value", "ts", H4, queries=asked, parts=PARTS).answers())
+
+
 # --- requests ----------------------------------------------------------------------------------------------------------
 
 TYPES = "(select list_sort(list(distinct event_type)) from events)"

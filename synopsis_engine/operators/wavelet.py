@@ -173,3 +173,49 @@ class SliceManager:
         parts = self.wavelet.range_sum_by_keys(cells, local.drop("n", "first_idx"), [slice_col], self.levels)
         sums = parts.drop("l", "r").withColumnsRenamed({"gl": "l", "gr": "r"}).groupBy(*queries.columns).agg(F.sum("estimate").alias("estimate"))
         return queries.join(sums, queries.columns, "left").withColumn("estimate", F.coalesce("estimate", F.lit(0.0)))
+
+
+@dataclass(frozen=True)
+class NestedManager:
+    """Slice managers of round-robin parts under one manager: wavelets by (slice, part), never merged.
+
+    A window need not begin with part 0. Its requests are moved by its first index, dealt to the parts, and in each part to the
+    slices that they overlap. With one slice a window this is the general manager; with one part, the slice manager.
+    """
+
+    wavelet: HaarWavelet
+    parts: int
+    levels: int
+
+    @staticmethod
+    def _dealt(df: DataFrame, idx: str, parts: int) -> DataFrame:
+        return df.withColumns({"p": (F.col(idx) % parts).cast("int"), "_g": F.floor(F.col(idx) / parts).cast("long")})
+
+    @classmethod
+    def sized(cls, wavelet: HaarWavelet, parts: int, df: DataFrame, scope: list[str], slice_col: str, idx: str) -> NestedManager:
+        """A manager whose wavelets hold the largest slice of a part."""
+        spans = cls._dealt(df, idx, parts).groupBy(*scope, slice_col, "p").agg((F.max("_g") - F.min("_g")).alias("n"))
+        return cls(wavelet, parts, max(1, int(spans.agg(F.max("n")).head()[0] or 0).bit_length()))
+
+    def register(self, df: DataFrame, scope: list[str], slice_col: str, idx: str, value: str) -> tuple[DataFrame, DataFrame]:
+        """Cells by scope, slice and part; and scope, slice, p, begin (global index), first and last (in the part)."""
+        dealt = self._dealt(df, idx, self.parts)
+        by = [*scope, slice_col, "p"]
+        local = dealt.withColumn("_j", F.col("_g") - F.min("_g").over(W.partitionBy(*by)))
+        slices = dealt.groupBy(*by).agg(F.min(idx).alias("begin"), F.min("_g").alias("first"), F.max("_g").alias("last"))
+        return self.wavelet.partial(local, by, "_j", value, self.levels), slices
+
+    def range_sum(self, cells: DataFrame, placed: DataFrame, queries: DataFrame, scope: list[str], slice_col: str, window_col: str) -> DataFrame:
+        """placed: slices with their window; queries: (scope, window, l, r, …), window-local indexes."""
+        window = [*scope, window_col]
+        begins = placed.groupBy(*window).agg(F.min("begin").alias("_b"))
+        asked = queries.join(begins, window).withColumn("p", F.explode(F.sequence(F.lit(0), F.lit(self.parts - 1))))
+        ends = {"_l": local_left(F.greatest(F.lit(0), F.col("l")) + F.col("_b"), F.col("p"), self.parts), "_r": local_right(F.col("r") + F.col("_b"), F.col("p"), self.parts)}
+        met = asked.withColumns(ends).join(placed.drop("begin"), [*window, "p"])
+        met = met.where((F.col("_l") <= F.col("_r")) & (F.col("_r") >= F.col("first")) & (F.col("_l") <= F.col("last")))
+        local = met.withColumnsRenamed({"l": "gl", "r": "gr"}).withColumns(
+            {"l": F.greatest(F.lit(0), F.col("_l") - F.col("first")), "r": F.least("last", "_r") - F.col("first")}
+        )
+        parts = self.wavelet.range_sum_by_keys(cells, local.drop("_b", "_l", "_r", "first", "last"), [*scope, slice_col, "p"], self.levels)
+        sums = parts.drop("l", "r").withColumnsRenamed({"gl": "l", "gr": "r"}).groupBy(*queries.columns).agg(F.sum("estimate").alias("estimate"))
+        return queries.join(sums, queries.columns, "left").withColumn("estimate", F.coalesce("estimate", F.lit(0.0)))

@@ -2,18 +2,26 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from ..functions import windows as win
 from ..operators import evaluate
+from ..operators.wavelet import NestedManager
 from . import planner
 
 
 @dataclass
 class SynopsisJob:
-    """queries: DataFrame of requests with the key column (and the partition column if stratified)."""
+    """queries: DataFrame of requests with the key column (and the partition column if stratified).
+
+    For an order-based synopsis, key names the values, data carries idx (from 0, in the order of ts), and requests name a
+    window and l and r, indexes in that window.
+    """
 
     data: DataFrame
     synopsis: object
@@ -29,17 +37,20 @@ class SynopsisJob:
     newest: int = 120
     windowing: str = "planned"  # or bucketing or slicing, whatever the plan says
     divide: str = "splits"
+    parts: int = 4  # of an order-based synopsis with a global output
 
     def validate(self) -> None:
         if self.output not in ("global", "stratified"):
             raise ValueError("output is global or stratified")
         if (self.output == "stratified") != (self.partition_by is not None):
             raise ValueError("a stratified output needs a partitioning function, a global one has none")
-        for df, cols in ((self.data, [self.key, self.ts, self.partition_by]), (self.queries, [self.key, self.arrival, self.partition_by])):
+        ordered = self.synopsis.traits.order_based
+        asked = [self.window_col, "l", "r"] if ordered else [self.key, self.arrival]
+        for df, cols in ((self.data, [self.key, self.ts, self.partition_by, "idx" if ordered else None]), (self.queries, [*asked, self.partition_by])):
             missing = [c for c in cols if c and df is not None and c not in df.columns]
             if missing:
                 raise ValueError(f"missing columns {missing}")
-        if self.queries is not None and self.evaluate == "timestamped" and self.q_ts not in self.queries.columns:
+        if self.queries is not None and not ordered and self.evaluate == "timestamped" and self.q_ts not in self.queries.columns:
             raise ValueError("a timestamped request needs its time")
 
     def plan(self) -> planner.PlanChoice:
@@ -49,8 +60,47 @@ class SynopsisJob:
     def scope(self) -> list[str]:
         return [self.partition_by] if self.partition_by else []
 
+    @property
+    def window_col(self) -> str:
+        return {win.Session: "session_start", win.CountWindow: "window_id", win.Whole: "window_id"}.get(type(self.window), "window_start")
+
+    def managed(self) -> tuple[NestedManager, DataFrame, DataFrame]:
+        """The manager of an order-based synopsis, its cells, and its slices by window.
+
+        Global: a running round-robin over parts; stratified: one part, the order within the partition.
+        """
+        self.validate()
+        data, w, scope, parts = self.data, self.window, self.scope, self.parts
+        if scope:
+            data, parts = data.withColumn("idx", (F.row_number().over(W.partitionBy(*scope).orderBy("idx")) - 1).cast("long")), 1
+        if isinstance(w, win.Session):
+            rows = win.sessions(data, self.ts, w.gap, scope, ["idx"]).withColumn("_slice", F.col("session_start"))
+        elif isinstance(w, win.CountWindow):
+            step = math.gcd(w.size, w.slide or w.size)
+            rows = data.withColumn("_slice", F.floor(F.col("idx") / step).cast("long"))
+        elif isinstance(w, win.Whole):
+            rows = data.withColumn("_slice", F.lit(0))
+        else:
+            rows = win.slice_of(data, self.ts, w).withColumn("_slice", F.col("slice_start"))
+        manager = NestedManager.sized(self.synopsis, parts, rows, scope, "_slice", "idx")
+        cells, slices = manager.register(rows, scope, "_slice", "idx", self.key)
+        if isinstance(w, win.CountWindow):
+            placed = win.count_window(slices.withColumn("idx", F.col("_slice") * step), w).drop("idx")
+        elif isinstance(w, (win.Session, win.Whole)):
+            placed = slices.withColumn(self.window_col, F.col("_slice"))
+        else:
+            placed = win.assemble(slices.withColumn("slice_start", F.col("_slice")), w).drop("window_end")
+        return manager, cells, placed
+
+    def range_sums(self, built: tuple[NestedManager, DataFrame, DataFrame] | None = None) -> DataFrame:
+        """Requests on windows of an order-based synopsis with their estimates; pass what `managed` gave to ask it again."""
+        manager, cells, placed = self.managed() if built is None else built
+        return manager.range_sum(cells, placed, self.queries, self.scope, "_slice", self.window_col)
+
     def synopses(self) -> DataFrame:
         """States by window (and partition)."""
+        if self.synopsis.traits.order_based:
+            raise ValueError("an order-based synopsis is not merged: managed() gives its managers, answers() the range sums")
         self.validate()
         choice, s, w = self.plan(), self.synopsis, self.window
         data = self.data.repartition(self.data.sparkSession.sparkContext.defaultParallelism) if self.divide == "round_robin" else self.data
@@ -67,13 +117,16 @@ class SynopsisJob:
 
     def answers(self, states: DataFrame | None = None) -> DataFrame:
         """Answers to the requests; pass states to ask one built synopsis many times."""
+        if self.synopsis.traits.order_based:
+            return self.range_sums(states)
         states = self.synopses() if states is None else states
         if self.evaluate == "latest":
             return evaluate.latest(self.synopsis, states, self.queries, self.key, self.arrival, self.scope)
         return evaluate.timestamped(self.synopsis, states, self.queries, self.key, self.arrival, self.q_ts, self.newest, self.window.length, self.scope)
 
     def explain(self) -> str:
-        return f"{self.plan()}\n{self.synopses()._jdf.queryExecution().toString()}"
+        built = self.managed()[1] if self.synopsis.traits.order_based else self.synopses()
+        return f"{self.plan()}\n{built._jdf.queryExecution().toString()}"
 
 
 def rollup(synopsis, states: DataFrame, keep: list[str]) -> DataFrame:
