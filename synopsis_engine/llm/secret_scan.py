@@ -19,7 +19,7 @@ empty table gives none; other columns are ignored, and kept by `redacted`.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 from re import _constants as op
 from re import _parser
@@ -60,6 +60,16 @@ RULES = (
     Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
 )
 
+_GAP = r"(?:\s|\\[nr])*+"
+#: What follows the BEGIN line of a private key: all to its END line; if that is missing, the header lines, the lines of 40
+#: or more base64 characters and a shorter last line. A gap may be written as an escape, as in JSON.
+KEY_BODY = (
+    r"(?:[^-]*+(?:-(?!----)[^-]*+)*+-----END [A-Z ]*PRIVATE KEY-----"
+    rf"|(?:{_GAP}(?:Proc-Type|DEK-Info): [^\n]*+)*+(?:{_GAP}[A-Za-z0-9+/=]{{40,}}+)++(?:(?:\r?\n|(?:\\r)?\\n)[A-Za-z0-9+/]++={{0,2}}+(?=\s|\\|[\"']|$))?)?"
+)
+#: The rules with whole private keys instead of their BEGIN lines, for taking secrets out of a text.
+WHOLE = tuple(replace(r, pattern=r.pattern + KEY_BODY) if r.kind == "private_key" else r for r in RULES)
+
 #: A query is a set of alternatives, each a set of trigrams that must all occur; ALL keeps every document.
 Query = frozenset
 ALL: Query = frozenset({frozenset()})
@@ -238,8 +248,8 @@ def digests(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     return spans.select("doc_id", *counts, F.sha2(listed(own, rules), 256).alias("base_sha256"), listed(F.col("secret_spans"), rules).alias("spans"))
 
 
-def redacted(docs: DataFrame, rules: tuple[Rule, ...] = RULES, mark: str = "[REDACTED]") -> DataFrame:
-    """docs with every span of `text` (overlapping ones as one) replaced by the mark."""
+def redacted(docs: DataFrame, rules: tuple[Rule, ...] = WHOLE, mark: str = "[REDACTED]") -> DataFrame:
+    """docs with every span of `text` (overlapping ones as one) replaced by the mark; private keys from BEGIN to END."""
     found = find_spans(docs, rules)
 
     def step(a: Column, s: Column) -> Column:
