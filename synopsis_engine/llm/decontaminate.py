@@ -1,7 +1,8 @@
 """Benchmark decontamination: item-sized windows, SimHash, multi-index Hamming blocks, exact verification.
 
-Words are runs of letters and digits of the lower-cased text. An item of m words meets every window of m words of a
-document (the whole document where that is shorter). A window's fingerprint sums signed bits over its five-word
+Words are runs of ASCII letters and digits and of non-ASCII characters of the lower-cased text. An item of m words, m being
+five or more, meets every window of m words of a document (the whole document where that is shorter); a shorter item is found
+only in a document of fewer than five words that consists of it. A window's fingerprint sums signed bits over its five-word
 shingles, with their multiplicity. A fingerprint within `radius` bits of an item's agrees with it on one of radius + 1
 blocks of bits, so looking up all blocks finds every item within the radius. What is found is verified by exact
 weighted Jaccard similarity of the five-word shingles (as words, not hashes), at least 0.8.
