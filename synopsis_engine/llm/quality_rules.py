@@ -1,8 +1,9 @@
 """Heuristic quality rules as a short-circuit cascade, on DataFrame functions only.
 
 A rule is a measure of a text and a bound. Its cost (seconds a row) and its rejection rate are estimated on a bounded sample;
-the cascade runs rules by rejection per cost, highest first, and a text that one rule rejects is not measured by the later
-ones. As the verdict is a conjunction, the order changes the time and never the verdict.
+the cascade runs rules by rejection per cost, highest first, and a text that one rule rejects is not tried by the later
+ones. The five measures are columns of the result, so every text has them all; only the bounds and two cheap expressions over
+the text are skipped, and an estimated cost is mostly that of a Spark job. As the verdict is a conjunction, the order changes the time and never the verdict.
 
 Measures walk the whole text: words are runs without space characters. Repeated five-word windows are found in two
 steps: hashes of all windows, where no repeat of a hash proves that no window repeats; only else the windows
