@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from .functions import windows as win
 from .functions.hashing import sql_fingerprint, sql_row_hash, sql_sign_hash
+from .llm.common import cut
 from .operators import baselines, late, sequential
 from .operators.cells import BloomFilter, CountMin, CuckooFilter, DDSketch, EquiDepthHistogram, EquiWidthHistogram, FastAgms, HyperLogLog
 from .operators.samples import BiasedReservoir, FifoSample, ReservoirSample
@@ -689,7 +690,9 @@ select q.window_start, q_id, q.l::bigint as l, q.r::bigint as r, (b.upto - a.upt
 @add("nested_manager_range_sum", SQL_NESTED)
 def _(spark, d):
     ev = events(spark, d).withColumn("value", F.round(F.col("value") * 100).cast("long"))
-    rows = win.global_index(ev, F.unix_timestamp("ts"), ["ts", "event_id"]).select("idx", "ts", "value")
+    day = F.datediff("ts", F.lit("1970-01-01").cast("timestamp_ntz")).cast("long")
+    keyed = cut(ev.withColumn("day", day))  # a plain column: the optimizer moves an expression of ts into the offsets, where ts is missing
+    rows = win.global_index(keyed, F.col("day"), ["ts", "event_id"]).select("idx", "ts", "value")
     sizes = win.bucket(rows, "ts", H4).groupBy("window_start").agg(F.count("*").alias("k"))
     third, half = F.floor(F.col("k") / 3).cast("long"), F.floor(F.col("k") / 2).cast("long")
     spans = [F.struct(F.lit(q).cast("long").alias("q_id"), a.alias("l"), b.alias("r")) for q, (a, b) in enumerate(((F.lit(0).cast("long"), F.col("k") - 1), (third, half), (half, half)))]
