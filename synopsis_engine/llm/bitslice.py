@@ -118,9 +118,8 @@ def group_links(group: np.ndarray, rows: np.ndarray, radius: int) -> tuple[np.nd
     by_row = np.repeat(size, size)
     small = np.flatnonzero((by_row > 1) & (by_row <= SMALL))
     left, right = [], []
-    for lag in range(1, SMALL):
-        i = small[: len(small) - lag]
-        j = small[lag:]
+    for lag in range(1, min(SMALL, len(small))):
+        i, j = small[:-lag], small[lag:]
         same = (j - i == lag) & (group[i] == group[j])
         i, j = i[same], j[same]
         hit = near_pairs(rows[i], rows[j], radius)
@@ -130,4 +129,5 @@ def group_links(group: np.ndarray, rows: np.ndarray, radius: int) -> tuple[np.nd
         found = np.array(forest(rows[edge[g] : edge[g + 1]], radius), int).reshape(-1, 2) + edge[g]
         left.append(found[:, 0])
         right.append(found[:, 1])
-    return np.concatenate(left), np.concatenate(right)
+    none = np.zeros(0, int)
+    return np.concatenate([none, *left]), np.concatenate([none, *right])
