@@ -20,16 +20,28 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def work_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
+    """The folder that driver and executors share, from spark.checkpoint.dir.
+
+    Where the session names none, a local session gets a temporary folder; on a cluster that is an error, as
+    executors could not read a folder of the driver's machine. What is put there goes when the session's JVM ends.
+    """
     sc = spark.sparkContext
-    shared = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
+    shared = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if shared is None:
-        shared = sc.getCheckpointDir() or tempfile.mkdtemp(prefix="synopsis-work-")
+        if not (sc.master == "local" or sc.master.startswith("local[")):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        shared = tempfile.mkdtemp(prefix="synopsis-work-")
     if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(shared)
+        _gone_at_exit(spark, sc.getCheckpointDir())
     return shared
 
 
+def _gone_at_exit(spark: SparkSession, path: str) -> None:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise df in the shared folder and cut its lineage there (survives lost executors)."""
     work_dir(df.sparkSession)
@@ -37,7 +49,10 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def scratch(spark: SparkSession, what: str) -> str:
-    return f"{work_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+    """A new path in the shared folder; what is written there is deleted when the session's JVM ends."""
+    path = f"{work_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+    _gone_at_exit(spark, path)
+    return path
 
 
 def shuffle_width(spark: SparkSession) -> int:
