@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from functools import lru_cache
+from hashlib import blake2b
 
 import numpy as np
 
@@ -45,6 +47,24 @@ SPACED = word_table(b" \t\n\v\f\r")
 LETTERED = word_table()
 
 
+class Digests(dict):
+    """Cryptographic digests of words, `size` bytes each; starts anew once it holds `most`."""
+
+    def __init__(self, size: int, most: int = 1 << 16):
+        super().__init__()
+        self.size, self.most = size, most
+
+    def __missing__(self, word: bytes) -> bytes:
+        if len(self) >= self.most:
+            self.clear()
+        out = self[word] = blake2b(word, digest_size=self.size).digest()
+        return out
+
+    def of(self, words: Iterable[bytes]) -> np.ndarray:
+        """(words, size / 8) numbers of 64 bits."""
+        return np.frombuffer(b"".join(map(self.__getitem__, words)), U64).reshape(-1, self.size // 8)
+
+
 class Scan:
     """Words of several texts joined by line feeds: `start`, `end` in `raw`, and `doc`, the text of each word."""
 
