@@ -1,15 +1,18 @@
 """License scans: MinHash bands over overlapping text windows find templates, exact containment verifies them.
 
-Words are runs of letters and digits, lower case; shingles are five words (all of them in a shorter text). A template of m
-shingles meets the overlapping windows of m shingles that hold one of its shingles; windows that share none have
-containment zero, so nothing is lost by skipping them. A window's MinHash signature of `BANDS` bands of `ROWS` values is joined
-with the signatures of the templates of m shingles. A window that contains 0.8 of a template of its own size has Jaccard
-similarity of at least 2/3, which 12 bands of 2 rows miss with probability (1 - 4/9) ** 12, under one in a thousand; an exact
-copy is never missed. Candidates are verified by the share of the template's shingles in the window, at least 0.8.
-
-Templates are a fixed list of bounded size, so their tables are broadcast. Only DataFrame functions are used.
-
-Defined cases: null and empty texts match nothing; texts of fewer than five words match nothing; repeated rows give
+Words are runs of letters and digits, lower case; shingles are five words. A document's shingles meet the shingles of all
+templates in a hash join; what remains of a document is its known shingles and where they stand. A template of m distinct shingles meets
+windows that begin at every multiple of a step (m // 16, one at least) and are as long as to hold every run of m shingles. A window is
+tried if its first step holds a known shingle; another one holds no more of them than a window that begins later. The MinHash
+signature of a window, `BANDS` bands of `ROWS` values over its known shingles, is joined with the signatures of the templates of m
+shingles. A window that contains 0.8 of a template has a Jaccard similarity of at least 0.8 / (1 + 17 / 16 - 0.8) = 0.63 with it, and
+leaving out what no template holds only raises that; 14 bands of 2 rows miss 0.63 with probability (1 - 0.4) ** 14, under one
+in a thousand, and never an exact copy. Candidates are verified by the share of the template's shingles in the window, at least 0.8.
+
+Templates are a bounded list (`license_texts`, or the caller's; `MOST_TEMPLATE_WORDS` words at most), so their tables are broadcast, checked.
+Only hits are exchanged, never texts. Only DataFrame functions are used.
+
+Defined cases: null and empty texts match nothing; texts and templates of fewer than five words match nothing; repeated rows give
 repeated results; an empty table gives no rows; other columns are ignored.
 """
 
@@ -18,23 +21,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import plain_docs
-
-SHINGLE, BANDS, ROWS, CONTAINMENT = 5, 12, 2, 0.8
+from .common import pinned, plain_docs
+from .license_texts import TEMPLATES
 
-#: Public license notices.
-TEMPLATES = {
-    "apache-2.0": "Licensed under the Apache License, Version 2.0.",
-    "apache-2.0-header": 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at',
-    "bsd-redistribution": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
-    "cc-by-nc-4.0": "Licensed under CC BY-NC 4.0.",
-    "cc-by-4.0": "This work is licensed under a Creative Commons Attribution 4.0 International License",
-    "gpl-3-line": "This work is licensed under the GNU General Public License, version 3.",
-    "gpl-notice": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation",
-    "mit-line": "Released under the MIT License.",
-    "mit-grant": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files",
-    "mpl-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
-}
+SHINGLE, BANDS, ROWS, CONTAINMENT, STEPS = 5, 14, 2, 0.8, 16
+MOST_TEMPLATE_WORDS = 1_000_000
 
 
 def _words(text: Column) -> Column:
@@ -56,40 +47,44 @@ def _bands(shingles: Column) -> Column:
 
 def template_shingles(spark: SparkSession, templates: dict[str, str]) -> DataFrame:
     """license, shingles (array of hashes, distinct), m."""
+    if sum(len(body.split()) for body in templates.values()) > MOST_TEMPLATE_WORDS:
+        raise ValueError(f"templates of more than {MOST_TEMPLATE_WORDS} words in all: scan with parts of them")
     rows = spark.createDataFrame(sorted(templates.items()), "license string, body string")
-    worded = rows.select("license", _words(F.col("body")).alias("words"))
-    hashed = worded.select("license", F.array_distinct(_shingle_hashes(F.col("words"))).alias("shingles"))
+    worded = rows.select("license", pinned(_words(F.col("body"))).alias("words"))
+    hashed = worded.select("license", pinned(F.array_distinct(_shingle_hashes(F.col("words")))).alias("shingles"))
     return hashed.withColumn("m", F.size("shingles")).where("m > 0")
 
 
-def find_licenses(docs: DataFrame, templates: dict[str, str] | None = None) -> DataFrame:
-    """doc_id, license, containment (the best window's), start_word for docs(doc_id, text)."""
-    spark = docs.sparkSession
-    known = template_shingles(spark, TEMPLATES if templates is None else templates)
-    held = known.collect()
-    by_size: dict[int, set[int]] = {}
-    for r in held:
-        by_size.setdefault(r["m"], set()).update(r["shingles"])
-    listed = lambda values: F.array(*[F.lit(v).cast("long") for v in sorted(values)])
-    every = listed(set().union(*by_size.values()))
-
+def _hits(docs: DataFrame, known: DataFrame) -> DataFrame:
+    """doc_id, row, at (its known shingles: position i, hash x, sizes ms of the templates that hold it; by position)."""
     # `row` is not deterministic and is used to the end, so the optimizer moves nothing below the word split; and
-    # explode_outer brings no filter of its own. Either would carry the split into the lambdas, once for every word.
+    # posexplode_outer brings no filter of its own. Either would carry the split into the lambdas, once for every word.
     words = _words(F.coalesce("text", F.lit("")))
     rows = plain_docs(docs, "doc_id", "text").select("doc_id", F.monotonically_increasing_id().alias("row"), words.alias("words"))
-    rows = rows.select("doc_id", "row", _shingle_hashes(F.col("words")).alias("h"))
-    numbered = F.transform("h", lambda x, i: F.struct(x.alias("x"), (i + 1).alias("i")))
-    known_at = F.filter(numbered, lambda s: F.array_contains(every, s["x"]))
-    rows = rows.withColumn("at", F.when(F.arrays_overlap("h", every), known_at).otherwise(F.array().cast("array<struct<x:bigint,i:int>>")))
-    sizes = []
-    for m, own in sorted(by_size.items()):
-        last = F.greatest(F.lit(1), F.size("h") - m + 1)
-        hit = F.filter("at", lambda s: F.array_contains(listed(own), s["x"]))
-        around = F.transform(hit, lambda s: F.sequence(F.greatest(F.lit(1), F.least(s["i"] - m + 1, last)), F.least(s["i"], last)))
-        sizes.append(F.transform(F.array_distinct(F.flatten(around)), lambda s: F.struct(F.lit(m).alias("m"), s.alias("start"), F.slice("h", s, m).alias("own"))))
-    windows = rows.select("doc_id", "row", F.explode_outer(F.concat(*sizes)).alias("w")).where("w is not null").select("doc_id", "row", "w.*")
-    banded = windows.withColumn("sig", _bands(F.col("own"))).select("doc_id", "row", "start", "own", "m", F.explode_outer("sig").alias("s"))
-    signatures = spark.createDataFrame(held, known.schema).withColumn("sig", _bands(F.col("shingles"))).select("license", "m", "shingles", F.explode_outer("sig").alias("t"))
+    every = rows.select("doc_id", "row", F.posexplode_outer(_shingle_hashes(F.col("words"))).alias("i", "x"))
+    sizes = known.select(F.explode("shingles").alias("x"), "m").groupBy("x").agg(F.sort_array(F.collect_set("m")).alias("ms"))
+    met = every.join(F.broadcast(sizes), "x")
+    return met.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.array_sort(F.collect_list(F.struct("i", "x", "ms"))).alias("at"))
+
+
+def find_licenses(docs: DataFrame, templates: dict[str, str] | None = None) -> DataFrame:
+    """doc_id, license, containment (the best window's), start_word for docs(doc_id, text)."""
+    known = template_shingles(docs.sparkSession, TEMPLATES if templates is None else templates)
+    hits = _hits(docs, known)
+    m, step = F.col("m"), F.greatest(F.lit(1), F.floor(F.col("m") / STEPS)).cast("int")
+    own_size = F.filter("at", lambda s: F.array_contains(s["ms"], m))
+    by_size = hits.select("row", "doc_id", "at", F.explode(F.array_distinct(F.flatten(F.transform("at", lambda s: s["ms"])))).alias("m"))
+    by_size = by_size.select("row", "doc_id", "m", step.alias("step"), pinned(F.transform(own_size, lambda s: F.struct(s["i"].alias("i"), s["x"].alias("x")))).alias("at"))
+    # a window from the j-th hit, the first of its step: as many hits follow as it has places, those below its end are its own
+    begin = F.transform("at", lambda s, j: F.struct(j.alias("j"), (s["i"] - s["i"] % F.col("step")).alias("start")))
+    begins = by_size.withColumn("begins", pinned(begin))
+    first = F.filter("begins", lambda b: (b["j"] == 0) | (F.get("begins", b["j"] - 1)["start"] != b["start"]))
+    starts = begins.select("row", "doc_id", "m", "step", "at", F.explode(first).alias("b")).select("row", "doc_id", "m", "step", "at", "b.j", "b.start")
+    places = m + F.col("step") - 1
+    inside = F.filter(F.slice("at", F.col("j") + 1, places), lambda s: s["i"] < F.col("start") + places)
+    windows = starts.select("row", "doc_id", "start", "m", pinned(F.transform(inside, lambda s: s["x"])).alias("own"))
+    banded = windows.select("row", "doc_id", "start", "m", "own", F.explode_outer(_bands(F.col("own"))).alias("s"))
+    signatures = known.select("license", "m", "shingles", F.explode_outer(_bands(F.col("shingles"))).alias("t"))
     same = (banded["m"] == signatures["m"]) & (banded["s.band"] == signatures["t.band"]) & (banded["s.value"] == signatures["t.value"])
     found = banded.join(F.broadcast(signatures), same).select(
         "doc_id", "row", "license", "start",
@@ -98,4 +93,4 @@ def find_licenses(docs: DataFrame, templates: dict[str, str] | None = None) -> D
     best = found.where(F.col("containment") >= CONTAINMENT).groupBy("doc_id", "row", "license").agg(
         F.max(F.struct("containment", (-F.col("start")).alias("start"))).alias("best")
     )
-    return best.select("doc_id", "license", F.col("best.containment").alias("containment"), (-F.col("best.start") - 1).cast("long").alias("start_word"))
+    return best.select("doc_id", "license", F.col("best.containment").alias("containment"), (-F.col("best.start")).cast("long").alias("start_word"))
