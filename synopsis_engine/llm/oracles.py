@@ -29,13 +29,20 @@ with d as (select doc_id, coalesce(text, '') as t, {_WORDS} as w from documents)
    len(regexp_extract_all(t, '[#*$%&|<>]'))::bigint as n_symbols,
    list_filter(string_split(t, chr(10)), lambda l: regexp_matches(l, '[^\\x20\\x09-\\x0D]')) as lines,
    len(string_split(t, chr(10))) as n_lines, regexp_matches(t, '\\p{{L}}') as letter,
+   len(list_filter(w, x -> regexp_matches(x, '\\p{{L}}'))) as n_lettered,
+   len(list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '(\\.\\.\\.|…)[\\x20\\x09-\\x0D]*\\z'))) as n_broken,
+   len(list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '\\A[\\x20\\x09-\\x0D]*[-*•‣·]'))) as n_bullets,
+   length(regexp_replace(t, '[^0-9]', '', 'g')) as n_digits, length(regexp_replace(t, '[^A-Z]', '', 'g')) as n_capitals,
+   length(regexp_replace(t, '[^A-Za-z]', '', 'g')) as n_ascii, len(regexp_extract_all(t, 'https?://')) as n_links,
    coalesce(rep.n, 0)::bigint as n_repeat_words
   from d left join rep using (doc_id)),
  s as (select *, (len(lines) - len(list_distinct(lines)))::bigint as n_dup_lines,
    n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from m)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
  not (base_failed or word_chars > 30 * n_words or word_chars < 2 * n_words or 10 * n_symbols > n_words
-  or (n_dup_lines > 5 and 10 * n_dup_lines > 3 * n_lines) or not letter) as kept
+  or (n_dup_lines > 5 and 10 * n_dup_lines > 3 * n_lines) or not letter
+  or 10 * n_lettered < 6 * n_words or 10 * n_broken > 3 * n_lines or 10 * n_bullets > 9 * n_lines
+  or 2 * n_digits > word_chars or 10 * n_capitals > 6 * n_ascii or 5 * n_links > n_words) as kept
 from s
 """
 
