@@ -12,8 +12,9 @@ Two settings of one method:
   comparable with each other, so that no link depends on which Hamming links were found first.
 
 Equal fingerprints are one node from the start (partial aggregation before the exchange), so copies cost no links. In a
-table, rows of one key are compared bit-sliced (`bitslice`). Keys with more than `hot` fingerprints are dealt again by
-a part of the fingerprint: for radius 2 by the bits outside the key, of which one third must agree.
+table, rows of one key are compared bit-sliced (`bitslice`). Keys with more than `hot` fingerprints are dealt again: for
+radius 2 by the bits outside the key, of which one third must agree; for the wide tables by each of the other least hashes.
+A node is ordered by its least id, so that the root of a component is the id of the group, and no group is gathered for it.
 
 Defined cases: null and empty texts have fingerprint zero and are linked like any other; a text of fewer words than
 a shingle has is one shingle; a null id never becomes a component's id unless all its ids are null; repeated
@@ -100,57 +101,69 @@ def _table_keys(fp: Column) -> Column:
 
 
 def _narrow_tables(nodes: DataFrame, hot: int) -> DataFrame:
-    """fp, key, part: rows that a link within two bits shares with its other end."""
-    rows = nodes.select("fp", F.explode(_table_keys(F.col("fp"))).alias("x")).select("fp", "x.*")
+    """fp, node, key, part: rows that a link within two bits shares with its other end."""
+    rows = nodes.select("fp", "node", F.explode(_table_keys(F.col("fp"))).alias("x")).select("fp", "node", "x.*")
     crowd = rows.groupBy("key").count().where(F.col("count") > hot).select("key", F.lit(True).alias("hot"))
     thirds = F.array(
         *[F.lit((p + 1) << 16).cast("long") + _bits(F.col("rest"), s, n) for p, (s, n) in enumerate(((0, 11), (11, 11), (22, 10)))]
     )
     parts = F.when(F.col("hot"), thirds).otherwise(F.array(F.col("part")))
-    return rows.join(crowd, "key", "left").select("fp", "key", F.explode(parts).alias("part"))
+    return rows.join(crowd, "key", "left").select("fp", "node", "key", F.explode(parts).alias("part"))
+
+
+def _wide_tables(nodes: DataFrame, hot: int) -> DataFrame:
+    """fp, node, key, part: a row for each least hash. Rows of a crowded one are dealt again by each of the other least hashes,
+    of which two texts of similarity s share none with probability (1 - s) ** 7."""
+    rows = nodes.select("fp", "node", "least_hashes", F.posexplode("least_hashes").alias("part", "key"))
+    rows = rows.withColumn("part", F.col("part").cast("long"))
+    crowd = rows.groupBy("part", "key").count().where(F.col("count") > hot).select("part", "key", F.lit(True).alias("hot"))
+    others = F.filter(F.transform("least_hashes", lambda x, j: F.struct(j.alias("j"), F.xxhash64("key", x).alias("key"))), lambda x: x["j"] != F.col("part"))
+    again = F.transform(others, lambda x: F.struct(x["key"].alias("key"), ((F.col("part") + 1) * WIDE_KEYS + x["j"]).alias("part")))
+    keys = F.when(F.col("hot"), again).otherwise(F.array(F.struct("key", "part")))
+    return rows.join(crowd, ["part", "key"], "left").select("fp", "node", F.explode(keys).alias("x")).select("fp", "node", "x.*")
 
 
 def _links(batches: Iterator[pa.RecordBatch], radius: int, words: int) -> Iterator[pa.RecordBatch]:
-    """Links in a partition sorted by (key, part, fp); a group may go on in the next batch."""
+    """Links between nodes in a partition sorted by (key, part, fp); a group may go on in the next batch."""
     rest = None
-    schema = pa.schema([("u", pa.int64() if words == 1 else pa.binary()), ("v", pa.int64() if words == 1 else pa.binary())])
 
-    def out(key: np.ndarray, fp: np.ndarray, raw: pa.Array) -> pa.RecordBatch:
+    def out(key: np.ndarray, fp: np.ndarray, node: pa.Array) -> pa.RecordBatch:
         group = np.cumsum(np.concatenate(([0], (key[1:] != key[:-1]).any(axis=1)))) if len(key) else np.zeros(0, int)
         a, b = group_links(group, fp, radius)
-        return pa.RecordBatch.from_arrays([raw.take(pa.array(a)), raw.take(pa.array(b))], schema=schema)
+        return pa.RecordBatch.from_arrays([node.take(pa.array(a)), node.take(pa.array(b))], ["u", "v"])
 
     for batch in batches:
-        raw = batch.column(0)
+        raw, node = batch.column(0), batch.column(3)
         if words == 1:
             fp = raw.to_numpy(zero_copy_only=False).astype(np.int64).view(U64)[:, None]
         else:
             fp = np.frombuffer(b"".join(x[: 8 * words] for x in raw.to_pylist()), U64).reshape(-1, words)
         key = np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (1, 2)], axis=1)
         if rest is not None:
-            key, fp, raw = np.concatenate((rest[0], key)), np.concatenate((rest[1], fp)), pa.concat_arrays([rest[2], raw])
+            key, fp, node = np.concatenate((rest[0], key)), np.concatenate((rest[1], fp)), pa.concat_arrays([rest[2], node])
         if not len(key):
             continue
         last = int(np.flatnonzero((key[1:] != key[:-1]).any(axis=1))[-1]) + 1 if (key[1:] != key[:-1]).any() else 0
         if last:
-            yield out(key[:last], fp[:last], raw.slice(0, last))
-        rest = (key[last:], fp[last:], raw.slice(last))
+            yield out(key[:last], fp[:last], node.slice(0, last))
+        rest = (key[last:], fp[last:], node.slice(last))
     if rest is not None:
         yield out(*rest)
 
 
 def _linked(tables: DataFrame, radius: int, words: int, width: int) -> DataFrame:
-    dealt = tables.select("fp", "key", "part").repartition(width, "key", "part").sortWithinPartitions("key", "part", "fp")
-    kind = "long" if words == 1 else "binary"
+    dealt = tables.select("fp", "key", "part", "node").repartition(width, "key", "part").sortWithinPartitions("key", "part", "fp")
+    kind = tables.schema["node"].dataType.simpleString()
     return dealt.mapInArrow(partial(_links, radius=radius, words=words), f"u {kind}, v {kind}")
 
 
 def _grouped(prints: DataFrame, nodes: DataFrame, links: DataFrame) -> DataFrame:
-    """prints with component_id, the least id of all rows whose fingerprints are connected."""
-    found = components(links)
-    roots = nodes.join(found, nodes.fp == found.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    ids = roots.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_print = roots.join(ids, "root").select("fp", "component_id")
+    """prints with component_id, the least node that its own is connected with.
+
+    A node is ordered by its least id, so that the root of a component is its id: no group of a component is ever gathered.
+    """
+    found = components(links).withColumnRenamed("node", "_node")
+    by_print = nodes.join(found, F.col("node") == F.col("_node"), "left").select("fp", F.coalesce("root", "node").alias("component_id"))
     return prints.join(by_print, "fp")
 
 
@@ -158,10 +171,11 @@ def fingerprint_groups(docs: DataFrame, hot: int = HOT) -> DataFrame:
     """doc_id, fingerprint (16 hexadecimal digits), component_id for each row of docs(doc_id, text)."""
     docs, width = plain_docs(docs, "doc_id", "text"), shuffle_width(docs.sparkSession)
     prints = cut(docs.mapInArrow(partial(_fingerprints, k=SHINGLE), "doc_id long, fp long"))
-    nodes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    order = F.struct(F.min("doc_id").isNull().alias("none"), F.min("doc_id").alias("id"), F.col("fp").alias("print"))
+    nodes = cut(prints.groupBy("fp").agg(order.alias("node")))
     links = _linked(_narrow_tables(nodes, hot), RADIUS, 1, width)
     out = _grouped(prints, nodes, links)
-    return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.col("component_id.id").alias("component_id"))
 
 
 def similar_radius(similarity: float = WIDE_SIMILARITY, bits: int = 64 * WIDE_WORDS) -> int:
@@ -216,14 +230,14 @@ def exact_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, in
 
 def _exact(batches: Iterator[pa.RecordBatch], k: int, similarity: float) -> Iterator[pa.RecordBatch]:
     """Links of the groups in a partition sorted by root; a group may go on in the next batch."""
-    kind = pa.schema([("u", pa.binary()), ("v", pa.binary())])
     root, names, sets = None, [], []
 
     def out() -> pa.RecordBatch:
         pairs = exact_links(sets, similarity)
-        return pa.RecordBatch.from_arrays([pa.array([names[x[e]] for x in pairs], pa.binary()) for e in (0, 1)], schema=kind)
+        return pa.RecordBatch.from_arrays([pa.array([names[x[e]] for x in pairs], kind) for e in (0, 1)], ["u", "v"])
 
     for part, texts in chunks(batches, limit=1 << 20):
+        kind = part.column(1).type
         for at, name, found in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), shingle_sets(texts, k), strict=True):
             if at != root:
                 if len(sets) > 1:
@@ -257,16 +271,17 @@ def _wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw, held], ["doc_id", "row", "fp", "least_hashes"])
 
 
-def similar_groups(docs: DataFrame, row: str, radius: int | None = None) -> DataFrame:
-    """row, doc_id, fp, component_id for docs(doc_id, text, row): groups of similar texts, row being unique."""
+def similar_groups(docs: DataFrame, row: str, radius: int | None = None, hot: int = HOT) -> DataFrame:
+    """row, doc_id, fp, component_id (none, doc_id, row) for docs(doc_id, text, row): groups of similar texts, row being unique."""
     width = shuffle_width(docs.sparkSession)
     prints = cut(docs.select("doc_id", F.col(row).alias("row"), "text").mapInArrow(_wide, "doc_id long, row long, fp binary, least_hashes array<long>"))
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
-    nodes = cut(prints.groupBy("fp").agg(F.min(order).alias("least"), F.min("least_hashes").alias("least_hashes")))
-    tables = nodes.select("fp", F.posexplode("least_hashes").alias("part", "key")).withColumn("part", F.col("part").cast("long"))
+    nodes = cut(prints.groupBy("fp").agg(F.min(order).alias("node"), F.min("least_hashes").alias("least_hashes")))
+    tables = _wide_tables(nodes, hot)
     near = components(_linked(tables, similar_radius() if radius is None else radius, WIDE_WORDS, width))
-    known = nodes.join(near, nodes.fp == near.node).select("root", "fp", F.col("least.row").alias("_least"))
-    texts = docs.select(F.col(row).alias("_at"), "text").join(known, F.col("_at") == F.col("_least")).select("root", "fp", "text")
-    members = texts.repartition(width, "root").sortWithinPartitions("root", "fp")
-    links = members.mapInArrow(partial(_exact, k=WIDE_SHINGLE, similarity=WIDE_SIMILARITY), "u binary, v binary")
-    return _grouped(prints.select("doc_id", "row", "fp"), nodes, links)
+    known = near.select("root", F.col("node").alias("_member"))
+    texts = docs.select(F.col(row).alias("_at"), "text").join(known, F.col("_at") == F.col("_member.row")).select("root", "_member", "text")
+    members = texts.repartition(width, "root").sortWithinPartitions("root", "_member")
+    kind = nodes.schema["node"].dataType.simpleString()
+    links = members.mapInArrow(partial(_exact, k=WIDE_SHINGLE, similarity=WIDE_SIMILARITY), f"u {kind}, v {kind}")
+    return _grouped(prints.select("doc_id", "row", "fp"), nodes.select("fp", "node"), links)
