@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 from synopsis_engine.llm import (
     bitslice,
     bpe,
+    bytescan,
     components,
     decontaminate,
     language_id,
@@ -82,37 +83,68 @@ def multiset(df, columns):
     return Counter(tuple(r[c] for c in columns) for r in df.collect())
 
 
-def test_decontamination(docs, rows, empty, spark):
+def plain_words(text):
+    """Words by hand: runs of letters and digits, kana and ideographs one by one."""
+    out, run = [], ""
+    for c in (text or "").lower():
+        alone = "\u3040" <= c <= "\u30ff" or "\u3400" <= c <= "\u4dbf" or "\u4e00" <= c <= "\u9fff" or "\uf900" <= c <= "\ufaff"
+        if c.isalnum() and not alone:
+            run += c
+            continue
+        out += [run] if run else []
+        out += [c] if alone and c.isalnum() else []
+        run = ""
+    return [w.encode() for w in out + ([run] if run else [])]
+
+
+@pytest.mark.parametrize("block", [decontaminate.ITEM_BLOCK_BYTES, 600])
+def test_decontamination(docs, rows, empty, spark, monkeypatch, block):
+    """Against all items and windows by hand; typographic quotes and dashes are no letters; blocks of items give the same."""
+    monkeypatch.setattr(decontaminate, "ITEM_BLOCK_BYTES", block)
     bench = spark.read.parquet(f"{SMALL}/benchmark.parquet").select("item_id", "text")
-    bench = bench.union(spark.createDataFrame([(7001, PASSAGE.upper()), (7002, None), (7003, "one"), (7004, "")], "item_id long, text string"))
+    han = "".join(chr(0x4E00 + 37 * i % 900) for i in range(30))
+    more = [(7001, PASSAGE.upper()), (7002, None), (7003, "one"), (7004, ""), (7005, han), (7006, "sein Ärger über Flüsse im März"), (7007, PASSAGE)]
+    bench = bench.where(F.col("item_id") % 3 == 0).union(spark.createDataFrame(more, "item_id long, text string"))
     items = [(r["item_id"], r["text"]) for r in bench.collect()]
-    words = lambda t: re.findall(rb"[0-9A-Za-z\x80-\xff]+", (t or "").lower().encode())
+    quoted = items[0][1].split(" ")
+    own = [
+        (990_001, f"“{items[0][1]}”"), (990_002, " ".join(quoted[:5]) + "—" + "\u00a0".join(quoted[5:])), (990_003, f"前{han}後"),
+        (990_004, "er sprach: »SEIN Ärger über Flüsse im März« und"), (990_005, han[:14]), (990_006, " ".join(PASSAGE.split()[:-2])),
+    ]
+    every = docs.select("doc_id", "text").union(spark.createDataFrame(own, "doc_id long, text string"))
+    counts = {item_id: (len(plain_words(item)), decontaminate._shingles(plain_words(item))) for item_id, item in items}
     want = Counter()
-    for doc_id, text in rows:
-        w = words(text)
-        for item_id, item in items:
-            c = decontaminate._shingles(words(item))
-            m = len(words(item))
-            if not m or not set(decontaminate._shingles(w)) & set(c):
+    for doc_id, text in [*rows, *own]:
+        w = plain_words(text)
+        assert w == decontaminate.words_of((text or "").encode())
+        full = decontaminate._shingles(w)
+        for item_id, (m, c) in counts.items():
+            if not m or not full.keys() & c.keys():
                 continue
             best = max(decontaminate.weighted_similarity(decontaminate._shingles(w[s : s + m]), c) for s in range(max(1, len(w) - m + 1)))
             if best >= 0.8:
                 want[doc_id, item_id, round(best, 9)] += 1
-    got = Counter((r["doc_id"], r["item_id"], round(r["similarity"], 9)) for r in decontaminate.contaminated(docs, bench).collect())
-    assert got == want and want
+    got = Counter((r["doc_id"], r["item_id"], round(r["similarity"], 9)) for r in decontaminate.contaminated(every, bench).collect())
+    assert got == want
+    assert {990_001, 990_002, 990_003, 990_004, 990_006} <= {d for d, _, _ in want}
     assert decontaminate.contaminated(empty, bench).count() == 0
     assert decontaminate.contaminated(docs, bench.where("false")).count() == 0
 
 
-def test_blocks_find_all_within_radius():
+@pytest.mark.parametrize("most_scanned", [1 << 14, 0])
+def test_blocks_find_all_within_radius(most_scanned):
+    """No print within the radius is lost, by scanning or probing; of the others the blocks pass under a tenth."""
     rng = np.random.default_rng(1)
-    items = decontaminate.Items([(i, " ".join(f"t{rng.integers(9999)}" for _ in range(20))) for i in range(60)], radius=6)
-    for fp in items.prints:
-        probe = fp
-        for b in rng.choice(64, 6, replace=False):
-            probe ^= 1 << int(b)
-        want = {n for n, p in enumerate(items.prints) if (p ^ probe).bit_count() <= 6}
-        assert set(items.near(20, probe)) == want
+    prints = rng.integers(0, 1 << 62, (500, 4)).astype(np.uint64) * np.uint64(5)
+    index = decontaminate.MultiIndex(prints, decontaminate.RADIUS, most_scanned)
+    probes = prints[:12].copy()
+    for n, p in enumerate(probes):
+        for b in rng.choice(256, decontaminate.RADIUS - n // 4, replace=False):
+            p[b // 64] ^= np.uint64(1) << np.uint64(b % 64)
+    distance = lambda x, y: sum((int(a) ^ int(b)).bit_count() for a, b in zip(x, y, strict=True))
+    want = {(i, j) for i, p in enumerate(probes) for j, q in enumerate(prints) if distance(p, q) <= decontaminate.RADIUS}
+    assert set(zip(*(x.tolist() for x in index.near(probes)), strict=True)) == want and {(i, i) for i in range(12)} <= want
+    assert index.candidates(probes).mean() < 0.1
 
 
 def test_trigram_queries():
@@ -223,26 +255,75 @@ def test_passages(docs, rows, empty):
     assert substring_dedup.dedup_passages(empty).count() == 0
 
 
-def test_incremental_index(spark, docs, rows, tmp_path):
-    """Batches in the order of ids give what one batch gives; runs are merged once there are too many."""
-    index = substring_dedup.FingerprintIndex(spark, str(tmp_path / "index"), ranges=4, most_runs=2)
+@pytest.mark.parametrize("batches", [1, 3])
+def test_passages_in_batches(docs, rows, batches):
+    """Runs of earlier batches give what one batch gives, texts included; no shuffle setting stays changed."""
+    got = substring_dedup.dedup_passages(docs, 13, with_text=True, batches=batches)
+    assert multiset(got, PASSAGE_COLUMNS) == brute_passages(rows, 13)
+    assert all(hashlib.sha256(r["kept_text"].encode()).hexdigest() == r["kept_sha256"] for r in got.collect())
+    assert docs.sparkSession.conf.get(substring_dedup.CLEANUP, "false") == "false"
+
+
+def test_words_that_a_polynomial_hash_confuses(spark):
+    """A Thue-Morse word and its complement collide in any polynomial modulo 2**64; no word goes."""
+    bits = "0"
+    while len(bits) < 1024:
+        bits += bits.translate(str.maketrans("01", "10"))
+    one, other = bits.translate(str.maketrans("01", "ab")), bits.translate(str.maketrans("01", "ba"))
+    text = lambda w: " ".join([*"cdefgh", w, *"ijklmn"])
+    pair = spark.createDataFrame([(1, text(one)), (2, text(other)), (3, text(one))], "doc_id long, text string")
+    assert {r["doc_id"]: r["n_removed"] for r in substring_dedup.dedup_passages(pair).collect()} == {1: 0, 2: 0, 3: 13}
+
+
+def test_incremental_index(spark, docs, rows, empty, tmp_path):
+    """Batches in the order of ids give what one batch gives; runs are merged once there are too many; an index opens again."""
     keyed = [(i, t) for i, t in rows if i is not None]
     cuts = [0, 60, 130, 900_005, 1 << 40]
     got = Counter()
     for lo, hi in zip(cuts, cuts[1:], strict=False):
+        index = substring_dedup.FingerprintIndex(spark, str(tmp_path / "index"), ranges=4, most_runs=2)
         got += multiset(index.ingest(docs.where((F.col("doc_id") >= lo) & (F.col("doc_id") < hi))), PASSAGE_COLUMNS)
     assert got == brute_passages(keyed, 13)
     assert len(index.runs()) <= 2
+    assert index.ingest(empty).count() == 0
+    again = {r["doc_id"]: r["n_removed"] for r in index.ingest(docs.where("doc_id = 900007"), keep=False).collect()}
+    assert again == {900_007: 42}
+    history = index.history()
+    plan = docs.select(F.lit(0).alias("slot"), F.lit(b"").alias("uid"), F.lit(0).alias("kind"), F.lit(0).alias("at"), F.lit(b"").alias("body"))
+    plan = substring_dedup._judged(plan, history)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(slot") == 1, "runs are not exchanged"
+    index.drop()
+    assert index.history() is None
+
+
+def test_a_lost_merge_leaves_the_index_whole(spark, docs, tmp_path):
+    index = substring_dedup.FingerprintIndex(spark, str(tmp_path / "index"), ranges=4)
+    index.ingest(docs.where("doc_id < 100"))
+    (tmp_path / "index" / "gen-000007").mkdir()  # a merge that was not written whole
+    assert index.runs() == [0]
 
 
 def test_runs_verify_collisions():
-    runs = substring_dedup.Runs()
-    a = (np.array([5, 5, 9], np.uint64), np.array([1, 2, 1], np.uint32), np.array([10, 20, 30]))
-    runs.add(*a)
-    runs.flush()
-    runs.add(np.array([5, 5], np.uint64), np.array([1, 2], np.uint32), np.array([7, 25]))
-    index = runs.compact()
-    assert substring_dedup._merge_join(index, np.array([5, 5, 9], np.uint64), np.array([1, 2, 1], np.uint32)).tolist() == [7, 20, 30]
+    run = (np.array([5, 5, 9, 9, 9], np.uint64), np.array([1, 2, 1, 4, 6], np.uint32))
+    keys, checks = np.array([1, 5, 5, 5, 9, 9, 12], np.uint64), np.array([1, 1, 2, 3, 6, 7, 1], np.uint32)
+    assert substring_dedup._found(run, keys, checks).tolist() == [False, True, True, False, True, False, False]
+    merged = substring_dedup._merged([run, (keys, checks)], 3, 8).to_pylist()
+    got = substring_dedup._read_entries(merged[0]["body"])
+    assert list(zip(got[0].tolist(), got[1].tolist(), strict=True)) == sorted({*zip(*map(np.ndarray.tolist, run), strict=True), *zip(keys.tolist(), checks.tolist(), strict=True)})
+    docs = np.array([7, -3, substring_dedup.NO_ID])
+    assert substring_dedup._read_entries(substring_dedup._entries(keys[:3], checks[:3], docs))[2].tolist() == docs.tolist()
+
+
+def test_packed_bytes_do_not_grow_with_ranges():
+    rng = np.random.default_rng(2)
+    texts = [" ".join(f"w{x}" for x in rng.integers(10**6, size=200)).encode() for _ in range(1500)]
+    w = substring_dedup.Windows(texts, np.arange(1500) + 10**9, 13, bytescan.Digests(16))
+
+    def packed(n):
+        bounds = w.ranges(n).tolist()
+        return sum(len(zlib.compress(substring_dedup._entries(w.key[a:b], w.check[a:b], w.least[a:b]), 1)) for a, b in zip(bounds, bounds[1:], strict=False) if b > a)
+
+    assert packed(1250) < 1.3 * packed(21)
 
 
 def test_quality(spark, docs, empty):
@@ -288,13 +369,56 @@ def test_rules(docs, rows, empty):
     columns = ("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
     got = quality_rules.judged(docs)
     assert multiset(got, columns) == want
+    every = quality_rules._base(docs)
+    for rule in quality_rules.METHOD_RULES:  # the cascade's verdict is that of all rules, and names one that rejects
+        every = every.withColumn(f"is_{rule.name}", F.expr(rule.rejects))
+    passes = {r["_text"]: not r["base_failed"] and not any(r[f"is_{x.name}"] for x in quality_rules.METHOD_RULES) for r in every.collect()}
+    by = {r["_text"]: r for r in every.collect()}
+    text = {i: t or "" for i, t in rows if i is not None}
+    for r in got.where("doc_id is not null").collect():
+        assert r["kept"] == passes[text[r["doc_id"]]]
+        assert r["rejected_by"] in (None, "base") or by[text[r["doc_id"]]][f"is_{r['rejected_by']}"]
     assert all(not r["kept"] for r in got.where("base_failed").collect())
     assert quality_rules.judged(empty).count() == 0
 
 
 def test_rule_order():
     a, b, c = (quality_rules.Rule(n, "true") for n in "abc")
-    assert quality_rules.in_order([(a, 1.0, 0.1), (b, 0.1, 0.1), (c, 1.0, 0.9)]) == [b, c, a]
+    known = [(a, 1.0, 0.1), (b, 0.1, 0.1), (c, 1.0, 0.9)]
+    assert quality_rules.in_order(known) == [b, c, a]
+    assert quality_rules.in_order([(a, 1.0, 0.0), (b, 0.1, 0.0), (c, 1.0, 0.0)]) == [b, a, c]
+    assert quality_rules.expected_cost(known, [b, c, a]) == pytest.approx(0.1 + 0.9 * 1.0 + 0.9 * 0.1 * 1.0)
+    assert quality_rules.expected_cost(known, [a, b, c]) > quality_rules.expected_cost(known, [b, c, a])
+
+
+RULE_CASES = {
+    "long_words": " ".join(f"{'abcdefghij' * 4}{i}" for i in range(40)),
+    "short_words": " ".join("abcdefghijklmnopqrstuvwxyz"),
+    "symbols": " ".join(f"word{i} #" for i in range(30)),
+    "duplicate_lines": "\n".join(f"line number {i % 9} of text {i % 9} here" + "x" * (i % 9) for i in range(18)),
+    "no_letters": " ".join(f"12{i}345" for i in range(40)),
+    "words_without_letters": " ".join(f"{i}12 {i}34 {i}567 word{i}" for i in range(40)),
+    "broken_off_lines": "\n".join(f"line number {i} breaks off{'...' if i % 2 else ' … '}" for i in range(12)),
+    "bullets": "\n".join(f"- item {i} of a list" for i in range(12)),
+    "digits": " ".join(f"a{i}1234567" for i in range(40)),
+    "capitals": " ".join(f"LOUD WORDS{i} Here" for i in range(20)),
+    "links": " ".join(f"see https://example.org/{i} and so" for i in range(20)),
+}
+
+
+def test_each_rule_rejects_its_case(spark):
+    frame = quality_rules._base(spark.createDataFrame(list(enumerate(RULE_CASES.values())), "doc_id long, text string"))
+    row = {r["doc_id"]: r for r in frame.select("doc_id", *[F.expr(r.rejects).alias(r.name) for r in quality_rules.METHOD_RULES]).collect()}
+    assert {r.name for r in quality_rules.METHOD_RULES} == set(RULE_CASES)
+    assert all(row[n][name] for n, name in enumerate(RULE_CASES))
+    report = quality_rules.cascade(frame.select("doc_id", "text")).collect()
+    assert {r["rule"] for r in report} == set(RULE_CASES) and all(r["seconds_a_row"] > 0 for r in report)
+
+
+def test_later_rules_stay_inside_the_case(docs):
+    """Measures of the method's own stand in branches of one CASE only, not in a projection of their own."""
+    plan = quality_rules.judged(docs)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("https?://") == plan.count("CASE WHEN") == 1 or "https?://" in plan[plan.index("CASE WHEN base_failed") :]
 
 
 def brute_groups(rows):
@@ -368,6 +492,20 @@ def test_bit_slices():
         assert bitslice.near_pairs(a, b, radius).tolist() == [distance(x, y) <= radius for x, y in zip(a, b, strict=True)]
 
 
+@pytest.mark.parametrize("sizes", [[n] for n in range(13)] + [[3, 1, 6, 2], [1] * 5, [9, 4, 1, 12, 7], [8, 8], [5, 30, 2]])
+def test_group_links(sizes):
+    """Every size of a group alone, and mixed groups, against all pairs."""
+    rng = np.random.default_rng(sum(sizes) + len(sizes))
+    group = np.repeat(np.arange(len(sizes)), sizes)
+    rows = (np.uint64(1) << rng.integers(0, 6, (len(group), 1)).astype(np.uint64)) * rng.integers(0, 2, (len(group), 1)).astype(np.uint64)
+    near = lambda a, b: group[a] == group[b] and (int(rows[a, 0]) ^ int(rows[b, 0])).bit_count() <= 1
+    want = unite([(a, b) for a in range(len(group)) for b in range(a) if near(a, b)], len(group))
+    left, right = bitslice.group_links(group, rows, 1)
+    assert all(near(a, b) for a, b in zip(left, right, strict=True))
+    got = unite(zip(left.tolist(), right.tolist(), strict=True), len(group))
+    assert [find(got, i) for i in range(len(group))] == [find(want, i) for i in range(len(group))]
+
+
 def test_components(spark):
     links = [(i, i + 1) for i in range(1, 40)] + [(100, 101), (101, 102), (102, 100), (7, 7)] + [(500, k) for k in range(501, 560)]
     got = components.components(spark.createDataFrame(links, "u long, v long"))
@@ -376,19 +514,41 @@ def test_components(spark):
     assert components.components(spark.createDataFrame([], "u long, v long")).count() == 0
 
 
-def test_licenses(docs, rows, empty):
+def brute_licenses(rows, templates):
     words = lambda t: [x for x in re.split(r"[\W_]+", (t or "").lower()) if x]
     shingles = lambda w: [tuple(w[k : k + 5]) for k in range(len(w) - 4)]
-    want = Counter()
+    want, known = Counter(), {name: set(shingles(words(body))) for name, body in templates.items()}
     for i, t in rows:
         g = shingles(words(t))
-        for name, body in license_scan.TEMPLATES.items():
-            own = set(shingles(words(body)))
-            if own & set(g):
-                m = len(own)
-                best = max(len(own & set(g[s : s + m])) / m for s in range(max(1, len(g) - m + 1)))
+        held = set(g)
+        for name, own in known.items():
+            if own & held:
+                m, step = len(own), max(1, len(own) // 16)
+                best = max(len(own & set(g[s : s + m + step - 1])) / m for s in range(0, len(g), step))
                 if best >= 0.8:
                     want[i, name, round(best, 9)] += 1
-    got = Counter((r["doc_id"], r["license"], round(r["containment"], 9)) for r in license_scan.find_licenses(docs).collect())
-    assert got == want and want
+    return want
+
+
+def test_licenses(spark, docs, rows, empty):
+    """Against all windows by hand: short notices, whole bodies within other text, and bodies with words changed."""
+    t = license_scan.TEMPLATES
+    changed = t["bsd-3-clause"].split()
+    changed[40::80] = ["other"] * len(changed[40::80])
+    own = [
+        (980_001, f"Copyright 2020 someone {t['mit']} and more"),
+        (980_002, " ".join(changed)),
+        (980_003, t["unlicense"].upper().replace(" ", "\n") + " " + t["zlib"]),
+        (980_004, " ".join(t["isc"].split()[: len(t["isc"].split()) // 2])),
+        (980_005, f"{t['mit']} x {t['mit']}"),
+        (980_006, "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License"),
+    ]
+    every = docs.select("doc_id", "text").union(spark.createDataFrame(own, "doc_id long, text string"))
+    got = Counter((r["doc_id"], r["license"], round(r["containment"], 9)) for r in license_scan.find_licenses(every).collect())
+    want = brute_licenses([*rows, *own], t)
+    assert got == want
+    assert {(980_001, "mit"), (980_002, "bsd-3-clause"), (980_003, "zlib"), (980_006, "cc-by-sa-4.0")} <= {x[:2] for x in want}
     assert license_scan.find_licenses(empty).count() == 0
+    long = {"long": " ".join(f"term{i * i % 9973}" for i in range(9000)), "tiny": "one two"}
+    some = spark.createDataFrame([(1, f"a b {long['long']} c"), (2, "one two"), (3, None)], "doc_id long, text string")
+    assert [(r["doc_id"], r["license"]) for r in license_scan.find_licenses(some, long).collect()] == [(1, "long")]
