@@ -11,9 +11,8 @@ from pyspark.sql import functions as F
 
 from .functions import windows as win
 from .functions.hashing import sql_fingerprint, sql_row_hash, sql_sign_hash
-from .llm.common import cut
 from .operators import baselines, late, sequential
-from .operators.cells import BloomFilter, CountMin, CuckooFilter, DDSketch, EquiDepthHistogram, EquiWidthHistogram, FastAgms, HyperLogLog
+from .operators.cells import PRESETS, BloomFilter, CountMin, CuckooFilter, DDSketch, EquiDepthHistogram, EquiWidthHistogram, FastAgms, HyperLogLog
 from .operators.samples import BiasedReservoir, FifoSample, ReservoirSample
 from .operators.wavelet import HaarWavelet, Manager, SliceManager, local_left, local_right
 from .plans import planner
@@ -141,16 +140,18 @@ def _(spark, d):
 
 POINTS = f"""cmw as ({sql_cells(H4)}), keys as (select distinct user_id, {FP} as x from events),
  kc as ({" union all ".join(f"select user_id, {r} as r, {sql_row_hash('x', r, W)} as c from keys" for r in range(D))}),
- pts as (select ws.window_start, kc.user_id, min(coalesce(cmw.v, 0))::bigint as estimate
-  from (select distinct window_start from cmw) ws cross join kc
-  left join cmw on cmw.window_start = ws.window_start and cmw.r = kc.r and cmw.c = kc.c group by all)"""
+ cand as (select distinct b - to_seconds(k * {H4.slide}) as window_start, user_id from (select *, time_bucket(interval '{H4.slide} seconds', ts) as b from events),
+  range({H4.overlap}) t(k) where b - to_seconds(k * {H4.slide}) + to_seconds({H4.length}) > ts),
+ pts as (select cand.window_start, cand.user_id, min(coalesce(cmw.v, 0))::bigint as estimate
+  from cand join kc on kc.user_id = cand.user_id
+  left join cmw on cmw.window_start = cand.window_start and cmw.r = kc.r and cmw.c = kc.c group by all)"""
 
 
 def _points(spark, d):
+    """Window states, and the keys that each window's elements name: candidates grow with the data, not with windows times keys."""
     states = job(spark, d, H4).synopses().drop("window_end")
-    keys = events(spark, d).select("user_id").distinct()
-    grid = states.select("window_start").distinct().crossJoin(F.broadcast(keys))
-    return states, grid
+    held = win.slice_of(events(spark, d), "ts", H4).select("slice_start", "user_id").distinct()
+    return states, win.assemble(held, H4).select("window_start", "user_id").distinct()
 
 
 @add("cm_point", f"with {POINTS} select * from pts")
@@ -489,6 +490,7 @@ SQL_EV = "ev as (select row_number() over (order by ts, event_id) - 1 as idx, ro
 def line_sequence(spark, d) -> DataFrame:
     li = table(spark, d, "lineitem")
     day = F.datediff("l_shipdate", F.lit("1970-01-01").cast("timestamp_ntz")).cast("long")
+    day = day * (1 << 40) + F.col("l_orderkey")  # ship dates are whole days: finer blocks than a day
     return win.global_index(li, day, LINE_ORDER.split(", ")).select("idx", F.col("l_quantity").cast("long").alias("value"))
 
 
@@ -497,38 +499,6 @@ def sql_haar(levels: int, source: str) -> str:
  from {source}, range({levels}) t(l) group by all union all select -1, 0, sum(value)::bigint from {source}"""
 
 
-FIRST = "(select * from seq where idx < 1024)"
-
-
-def _first(spark, d):
-    return line_sequence(spark, d).where("idx < 1024")
-
-
-@add("haar_coeffs", f"with {SQL_SEQ} {sql_haar(10, FIRST)}")
-def _(spark, d):
-    return FULL.partial(_first(spark, d), [], "idx", "value", 10)
-
-
-@add(
-    "haar_topn",
-    f"with {SQL_SEQ}, h as ({sql_haar(10, FIRST)}) select lvl, pos, diff from (select *, row_number() over (partition by lvl = -1 order by diff * diff / pow(2.0::double, lvl + 1) desc, lvl, pos) as rn from h) where rn <= 64",
-)
-def _(spark, d):
-    return TRIMMED.partial(_first(spark, d), [], "idx", "value", 10)
-
-
-@add("haar_point", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq where idx < 1024 and idx % 37 = 0")
-def _(spark, d):
-    asked = spark.range(1024).where("id % 37 = 0").select(F.col("id").alias("i"))
-    return _rounded(FULL.point(FULL.partial(_first(spark, d), [], "idx", "value", 10), asked, [], 10))
-
-
-@add("haar_reconstruct", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq where idx < 1024")
-def _(spark, d):
-    asked = spark.range(1024).select(F.col("id").alias("i"))
-    return _rounded(FULL.point(FULL.partial(_first(spark, d), [], "idx", "value", 10), asked, [], 10))
-
-
 @add("haar_range_sum_blocks", f"with {SQL_SEQ} select (idx // 10000 * 10000)::bigint as l, (idx // 10000 * 10000 + 9999)::bigint as r, sum(value)::double as estimate from seq group by all")
 def _(spark, d):
     seq = line_sequence(spark, d)
@@ -537,7 +507,7 @@ def _(spark, d):
     return _rounded(FULL.range_sum_by_keys(FULL.partial(seq, [], "idx", "value", levels), blocks, [], levels))
 
 
-# The same over the whole sequence: levels follow from its length, and every index is asked.
+# Levels follow from the length of the sequence, and every index is asked.
 
 SQL_HAAR_ALL = f"""{SQL_SEQ}, lv as (select unnest(range(greatest(1, length(bin(max(idx)))))) as l from seq),
  h as (select l::int as lvl, (idx >> (l + 1))::bigint as pos, sum(case when (idx >> l) % 2 = 0 then value else -value end)::bigint as diff
@@ -555,14 +525,14 @@ def _every_index(spark, n: int) -> DataFrame:
     return spark.range(n).select(F.col("id").alias("i"))
 
 
-@add("haar_coeffs_all", f"with {SQL_HAAR_ALL} select lvl, pos, diff from h")
+@add("haar_coeffs", f"with {SQL_HAAR_ALL} select lvl, pos, diff from h")
 def _(spark, d):
     seq, _, levels = _whole(spark, d)
     return FULL.partial(seq, [], "idx", "value", levels)
 
 
 @add(
-    "haar_topn_all",
+    "haar_topn",
     f"with {SQL_HAAR_ALL} select lvl, pos, diff from (select *, row_number() over (partition by lvl = -1 order by diff * diff / pow(2.0::double, lvl + 1) desc, lvl, pos) as rn from h) where rn <= 64",
 )
 def _(spark, d):
@@ -570,7 +540,7 @@ def _(spark, d):
     return TRIMMED.partial(seq, [], "idx", "value", levels)
 
 
-for _name in ("haar_point_all", "haar_reconstruct_all"):
+for _name in ("haar_point", "haar_reconstruct"):
 
     @add(_name, f"with {SQL_SEQ} select idx as i, value::double as estimate from seq")
     def _(spark, d):
@@ -598,28 +568,12 @@ def _(spark, d):
 RANGES = [(1, 0, 0), (2, 2, 6), (3, 5, 999), (4, 17, 17), (5, 100, 4000), (6, 0, 4095), (7, 3, 4), (8, 4094, 4095)]
 SQL_RANGES = "(values " + ", ".join(f"({i}::bigint, {a}::bigint, {b}::bigint)" for i, a, b in RANGES) + ") t(q_id, l, r)"
 PARTS = 4
-MANAGER = Manager(FULL, PARTS, 10)
 
 
 def _ranges(spark):
     return spark.createDataFrame(RANGES, "q_id long, l long, r long")
 
 
-def _prefix(spark, d):
-    return line_sequence(spark, d).where("idx < 4096")
-
-
-@add("manager_range_sum", f"with {SQL_SEQ} select q_id, l, r, sum(value)::double as estimate from {SQL_RANGES} join seq on idx between l and r group by all")
-def _(spark, d):
-    return _rounded(MANAGER.range_sum(MANAGER.register(_prefix(spark, d), [], "idx", "value"), _ranges(spark), []))
-
-
-@add("manager_point", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq where idx < 4096 and idx % 101 = 0")
-def _(spark, d):
-    asked = spark.range(4096).where("id % 101 = 0").select(F.col("id").alias("i"))
-    return _rounded(MANAGER.point(MANAGER.register(_prefix(spark, d), [], "idx", "value"), asked, []))
-
-
 def _whole_manager(spark, d) -> tuple[Manager, DataFrame, int]:
     """A manager of the whole sequence, its cells and the length."""
     seq, n, _ = _whole(spark, d)
@@ -632,7 +586,7 @@ STEP, SPAN = 1009, 50_000
 
 
 @add(
-    "manager_range_sum_all",
+    "manager_range_sum",
     f"""with {SQL_SEQ}, c as (select idx, value, sum(value) over (order by idx) as upto from seq), n as (select count(*) as n from seq),
  q as (select idx // {STEP} + 1 as q_id, idx as l, least(n - 1, idx + {SPAN - 1}) as r from seq, n where idx % {STEP} = 0 union all select 0, 0, n - 1 from n)
  select q_id, l, r, (b.upto - a.upto + a.value)::double as estimate from q join c a on a.idx = l join c b on b.idx = r""",
@@ -645,7 +599,7 @@ def _(spark, d):
     return _rounded(m.range_sum(cells, spans.union(whole), []))
 
 
-@add("manager_point_all", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq")
+@add("manager_point", f"with {SQL_SEQ} select idx as i, value::double as estimate from seq")
 def _(spark, d):
     m, cells, n = _whole_manager(spark, d)
     return _rounded(m.point(cells, _every_index(spark, n), []))
@@ -690,9 +644,7 @@ select q.window_start, q_id, q.l::bigint as l, q.r::bigint as r, (b.upto - a.upt
 @add("nested_manager_range_sum", SQL_NESTED)
 def _(spark, d):
     ev = events(spark, d).withColumn("value", F.round(F.col("value") * 100).cast("long"))
-    day = F.datediff("ts", F.lit("1970-01-01").cast("timestamp_ntz")).cast("long")
-    keyed = cut(ev.withColumn("day", day))  # a plain column: the optimizer moves an expression of ts into the offsets, where ts is missing
-    rows = win.global_index(keyed, F.col("day"), ["ts", "event_id"]).select("idx", "ts", "value")
+    rows = win.global_index(ev, F.unix_micros(F.col("ts").cast("timestamp")), ["ts", "event_id"]).select("idx", "ts", "value")
     sizes = win.bucket(rows, "ts", H4).groupBy("window_start").agg(F.count("*").alias("k"))
     third, half = F.floor(F.col("k") / 3).cast("long"), F.floor(F.col("k") / 2).cast("long")
     spans = [F.struct(F.lit(q).cast("long").alias("q_id"), a.alias("l"), b.alias("r")) for q, (a, b) in enumerate(((F.lit(0).cast("long"), F.col("k") - 1), (third, half), (half, half)))]
@@ -813,7 +765,7 @@ def _(spark, d):
 )
 def _(spark, d):
     rows = delayed(spark, d)
-    key = F.datediff("ts", F.lit("1970-01-01").cast("timestamp_ntz")).cast("long")
+    key = F.unix_micros(F.col("ts").cast("timestamp"))
     base, deltas = late.repair_count_windows(rows, F.col("event_id") % 10 == 3, key, ["ts", "event_id"], win.CountWindow(500), "user_id", "event_id")
     return late.apply_deltas(base, deltas, ["window_id", "user_id"])
 
@@ -852,12 +804,10 @@ def _(spark, d):
 
 @add("dd_bound", f"select q, list_sort(list(value))[floor(q * (count(*) - 1))::int + 1] as exact, true as ok from events, (select unnest([{', '.join(f'{q}::double' for q in QS)}]) as q) group by q")
 def _(spark, d):
-    from pyspark.sql.window import Window
-
     ev = events(spark, d)
     got = DD.quantile(DD.partial(ev, [], "value"), [], list(QS))
     n = ev.count()
-    ranked = ev.withColumn("rk", F.row_number().over(Window.orderBy("value")) - 1)
+    ranked = win.global_index(ev.select("value"), F.floor(F.col("value") * 1000).cast("long"), ["value"]).withColumnRenamed("idx", "rk")
     exact = ranked.join(got.withColumn("rk", F.floor(F.col("q") * (n - 1))), "rk")
     return exact.select("q", F.col("value").alias("exact"), (F.abs(F.col("estimate") - F.col("value")) <= 0.0501 * F.abs("value")).alias("ok"))
 
@@ -870,6 +820,21 @@ def _(spark, d):
     return exact.join(got, "event_type").select("event_type", "exact", (F.abs(F.col("estimate") - F.col("exact")) <= 3 * 1.04 / 64 * F.col("exact") + 1).alias("ok"))
 
 
+@add("hll_fast_bound", "select l_suppkey % 8 as p, count(distinct l_partkey)::bigint as exact, true as ok from lineitem group by 1")
+def _(spark, d):
+    """Distinct counts by the fast hash, a stratum each, within three standard errors."""
+    li, s = table(spark, d, "lineitem").select((F.col("l_suppkey") % 8).alias("p"), "l_partkey"), HyperLogLog(4096, hash="fast")
+    exact = li.groupBy("p").agg(F.count_distinct("l_partkey").alias("exact"))
+    return exact.join(s.distinct(s.partial(li, ["p"], "l_partkey"), ["p"]), "p").select("p", "exact", (F.abs(F.col("estimate") - F.col("exact")) <= 3 * 1.04 / 64 * F.col("exact") + 1).alias("ok"))
+
+
+@add("hll_estimate_fast")
+def _(spark, d):
+    """The estimate of `wrapped_library_hll` by the engine's own sketch with the fast hash."""
+    s = HyperLogLog(4096, hash="fast")
+    return s.distinct(s.partial(table(spark, d, "lineitem"), [], "l_partkey"), [])
+
+
 @add("agms_bound", "select sum(n * n)::bigint as exact, true as ok from (select count(*)::bigint as n from lineitem group by l_suppkey)")
 def _(spark, d):
     li, s = table(spark, d, "lineitem"), FastAgms(width=4096, depth=5)
@@ -936,7 +901,7 @@ def accuracy(spark, d, parts: int = 8) -> DataFrame:
     li = table(spark, d, "lineitem")
     split = li.withColumn("p", F.pmod(F.xxhash64(*li.columns), F.lit(parts)))
     err = lambda e, x: F.avg(F.abs(F.col(e) - F.col(x)) / F.greatest(F.abs(F.col(x)), F.lit(1)))
-    cm, out = CountMin(width=2048, depth=5), []
+    cm, out = CountMin(**PRESETS["count_min"]), []
 
     def row(name: str, central: float, distributed: float, ratio: float) -> None:
         out.append((name, float(central), float(distributed), float(ratio)))
@@ -954,15 +919,15 @@ def accuracy(spark, d, parts: int = 8) -> DataFrame:
     eqw_err = lambda s: abs(EQW.range_count(s, [], 20000.0, 40000.0).head()["estimate"] - x) / x
     row("equi_width", eqw_err(one), eqw_err(many), many.count() / one.count())
     keyed = split.withColumns({"rid": F.xxhash64(*li.columns), "g": F.lit(0)})
-    res, mean = ReservoirSample(1000), li.agg(F.avg("l_quantity")).head()[0]
+    res, mean = ReservoirSample(10_000), li.agg(F.avg("l_quantity")).head()[0]
     one = res.partial(keyed, ["g"], "rid")
     many = res.combine(["g"], ["priority", "rid"], res.partial(keyed, ["g", "p"], "rid"))
     res_err = lambda s: abs(res.mean(s, ["g"], "l_quantity").head()["estimate"] - mean) / mean
     row("reservoir", res_err(one), res_err(many), many.count() / one.count())
     seq = line_sequence(spark, d)
     size = seq.count()
-    levels, wave = max(1, (size - 1).bit_length()), HaarWavelet(200)
-    asked = seq.groupBy((F.floor(F.col("idx") / 1000) * 1000).alias("l")).agg(F.sum("value").alias("x")).withColumn("r", F.col("l") + 999)
+    levels, wave = max(1, (size - 1).bit_length()), HaarWavelet(10_000)
+    asked = seq.groupBy((F.floor(F.col("idx") / 10_000) * 10_000).alias("l")).agg(F.sum("value").alias("x")).withColumn("r", F.col("l") + 9_999)
     central = wave.partial(seq, [], "idx", "value", levels)
     manager = Manager(wave, parts, max(1, (size // parts).bit_length()))
     cells = manager.register(seq, [], "idx", "value")

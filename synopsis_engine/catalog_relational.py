@@ -143,10 +143,7 @@ def _(e, r):
 
 
 for _kind, _sql in (("union_all", "union all"), ("union", "union"), ("intersect", "intersect"), ("intersect_all", "intersect all"), ("except", "except"), ("except_all", "except all")):
-    add(f"rel_{_kind}", f"select o_custkey as k from orders {_sql} select c_custkey from customer where c_custkey % 2 = 0", "orders customer")(
-        lambda o, c, kind=_kind: rel.set_op(o.select(F.col("o_custkey").alias("k")), c.where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k")), kind)
-    )
-    add(f"rel_{_kind}_customers", f"select o_custkey as k from orders {_sql} select c_custkey from customer", "orders customer")(
+    add(f"rel_{_kind}", f"select o_custkey as k from orders {_sql} select c_custkey from customer", "orders customer")(
         lambda o, c, kind=_kind: rel.set_op(o.select(F.col("o_custkey").alias("k")), c.select(F.col("c_custkey").alias("k")), kind)
     )
 

@@ -65,3 +65,28 @@ def balance(df: DataFrame) -> float:
     """Rows of the fullest partition over the mean."""
     counts = df.groupBy(F.spark_partition_id().alias("p")).count()
     return counts.agg(F.max("count") / F.avg("count")).head()[0]
+
+
+def shuffle_bytes(df: DataFrame) -> int:
+    """Bytes that running df puts through exchanges, by the counters of its physical plan; a reused exchange counts once."""
+    qe = df._jdf.queryExecution()
+    qe.toRdd().count()
+    total, seen, queue = 0, set(), [qe.executedPlan()]
+    while queue:
+        node = queue.pop()
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            queue.append(node.executedPlan())
+            continue
+        if kind.endswith("QueryStageExec"):
+            queue.append(node.plan())
+            continue
+        if kind == "ReusedExchangeExec":
+            continue
+        if kind == "ShuffleExchangeExec" and node.id() not in seen:
+            seen.add(node.id())
+            size = node.metrics().get("dataSize")
+            total += size.get().value() if size.isDefined() else 0
+        children = node.children()
+        queue += [children.apply(i) for i in range(children.size())]
+    return total

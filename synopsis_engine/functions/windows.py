@@ -7,6 +7,8 @@ row updates one state however many windows overlap, and slices are assembled int
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
+from operator import and_
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -89,47 +91,89 @@ def assemble(states: DataFrame, w: Sliding) -> DataFrame:
     return rows.where(F.col("window_end") > F.col("slice_start")).drop("_k", "_w", "slice_start")
 
 
-def sessions(df: DataFrame, ts: str, gap: int, by: list[str], order: list[str]) -> DataFrame:
-    """df with session_start and session_end (last element plus gap), by key; the boundaries are those of the whole stream."""
-    w = W.partitionBy(*by).orderBy(ts, *order)
-    apart = F.col(ts) > F.lag(ts).over(w) + _sec(gap)
-    numbered = df.withColumn("_new", F.when(apart, 1).otherwise(0)).withColumn("_session", F.sum("_new").over(w))
-    own = W.partitionBy(*by, "_session")
-    out = numbered.withColumns({"session_start": F.min(ts).over(own), "session_end": F.max(ts).over(own) + _sec(gap)})
-    return out.drop("_new", "_session")
+#: rows of a block that one task sorts; blocks of one order at most
+ROWS_A_BLOCK, MOST_BLOCKS = 1 << 20, 1 << 12
 
 
-def _splitters(df: DataFrame, key: Column, parts: int) -> list:
+def _micros(ts: str) -> Column:
+    return F.unix_micros(F.col(ts).cast("timestamp"))
+
+
+def _splitters(df: DataFrame, key: Column, parts: int) -> list[int]:
     cuts = [i / parts for i in range(1, parts)]
-    row = df.agg(F.percentile_approx(key, cuts, 1000)).head()
+    row = df.agg(F.percentile_approx(key, cuts, max(1000, 4 * parts))).head() if cuts else [None]
     return sorted(set(row[0] or []))
 
 
-def order_blocks(df: DataFrame, key: Column, parts: int = 8) -> DataFrame:
-    """df with _block, a number that rises with key: ranges of about equal counts."""
-    cuts = _splitters(df, key, parts)
-    block = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in cuts]), lambda c: c <= key)) if cuts else F.lit(0)
-    return df.withColumn("_block", block)
+def _block(key: Column, cuts: list[int]) -> Column:
+    """How many cuts are at most key: a look over every k-th, then over the k after it."""
+    if not cuts:
+        return F.lit(0)
+    k = max(1, int(len(cuts) ** 0.5))
+    runs = [cuts[i : i + k] for i in range(0, len(cuts), k)]
+    listed = lambda values: F.array(*[F.lit(c).cast("long") for c in values])
+    upto = lambda values: F.size(F.filter(values, lambda c: c <= key))
+    run = upto(listed([r[0] for r in runs]))
+    return F.when(run == 0, 0).otherwise((run - 1) * k + upto(F.element_at(F.array(*[listed(r) for r in runs]), F.greatest(run, F.lit(1)))))
+
+
+def order_blocks(df: DataFrame, key: Column, parts: int | None = None) -> DataFrame:
+    """df with _block, a number that rises with key: ranges of about equal counts, as many as the rows ask for.
+
+    A key should tell rows apart well: rows of one key are never in two blocks.
+    """
+    if parts is None:
+        parts = min(MOST_BLOCKS, max(8, -(-df.count() // ROWS_A_BLOCK)))
+    return df.withColumn("_block", _block(key, _splitters(df, key, parts)))
+
+
+def _before(heads: DataFrame, by: list[str], total: Column, name: str) -> DataFrame:
+    """Block totals with what the earlier blocks of the same key add up to."""
+    return heads.withColumn(name, total.over(W.partitionBy(*by).orderBy("_block").rowsBetween(W.unboundedPreceding, -1)))
+
+
+def sessions(df: DataFrame, ts: str, gap: int, by: list[str], order: list[str], parts: int | None = None) -> DataFrame:
+    """df with session_start and session_end (last element plus gap), by key; the boundaries are those of the whole stream.
+
+    Block-wise: no task sorts more than a block of a key, so a hot key, or none at all, is as good as many. `order` only breaks ties
+    within one instant and does not move a boundary.
+    """
+    blocked = order_blocks(df, _micros(ts), parts)
+    own = [*by, "_block"]
+    lasts = _before(blocked.groupBy(*own).agg(F.max(ts).alias("_m")), by, F.max("_m"), "_prior").drop("_m")
+    local = W.partitionBy(*own).orderBy(ts, *order)
+    placed = _met(blocked, lasts, own)
+    apart = F.col(ts) > F.coalesce(F.lag(ts).over(local), "_prior") + _sec(gap)
+    marked = placed.withColumn("_new", F.when(apart, 1).otherwise(0)).withColumn("_n", F.sum("_new").over(local.rowsBetween(W.unboundedPreceding, 0)))
+    counts = _before(marked.groupBy(*own).agg(F.sum("_new").alias("_m")), by, F.sum("_m"), "_more").drop("_m")
+    numbered = _met(marked, counts, own).withColumn("_session", F.col("_n") + F.coalesce("_more", F.lit(0)))
+    spans = numbered.groupBy(*by, "_session").agg(F.min(ts).alias("session_start"), (F.max(ts) + _sec(gap)).alias("session_end"))
+    return _met(numbered, spans, [*by, "_session"]).drop("_block", "_prior", "_new", "_n", "_more", "_session")
+
+
+def _met(rows: DataFrame, few: DataFrame, on: list[str]) -> DataFrame:
+    """rows with the columns of `few`, one row for each value of `on`; null keys meet null keys."""
+    few = few.select(*[F.col(c).alias(f"_on{i}") for i, c in enumerate(on)], *[c for c in few.columns if c not in on])
+    same = reduce(and_, [rows[c].eqNullSafe(few[f"_on{i}"]) for i, c in enumerate(on)])
+    return rows.join(few, same, "left").drop(*[f"_on{i}" for i in range(len(on))])
 
 
-def global_index(df: DataFrame, key: Column, order: list[str], parts: int = 8) -> DataFrame:
-    """df with idx from 0 in the order of key, then `order`; no task sorts more than a block."""
+def global_index(df: DataFrame, key: Column, order: list[str], parts: int | None = None, by: list[str] | None = None) -> DataFrame:
+    """df with idx from 0 in the order of key, then `order` (within each value of `by`); no task sorts more than a block."""
+    by = by or []
+    own = [*by, "_block"]
     blocked = order_blocks(df, key, parts)
-    sizes = blocked.groupBy("_block").count()
-    offsets = sizes.select("_block", (F.coalesce(F.sum("count").over(W.orderBy("_block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))).alias("_before"))
-    local = F.row_number().over(W.partitionBy("_block").orderBy(*order))
-    out = blocked.withColumn("_n", local).join(F.broadcast(offsets), "_block")
-    return out.withColumn("idx", F.col("_before") + F.col("_n") - 1).drop("_n", "_before", "_block")
+    offsets = _before(blocked.groupBy(*own).agg(F.count("*").alias("_m")), by, F.sum("_m"), "_before").drop("_m")
+    local = blocked.withColumn("_n", F.row_number().over(W.partitionBy(*own).orderBy(*order)))
+    return _met(local, offsets, own).withColumn("idx", F.coalesce("_before", F.lit(0)) + F.col("_n") - 1).drop("_n", "_before", "_block")
 
 
-def running_max(df: DataFrame, value: str, seq: str, parts: int = 8) -> DataFrame:
+def running_max(df: DataFrame, value: str, seq: str, parts: int | None = None) -> DataFrame:
     """df with _seen: the greatest value among rows of smaller seq (null for the first); block-wise, not one sort."""
     blocked = order_blocks(df, F.col(seq), parts)
-    heads = blocked.groupBy("_block").agg(F.max(value).alias("_m"))
-    before = heads.select("_block", F.max("_m").over(W.orderBy("_block").rowsBetween(W.unboundedPreceding, -1)).alias("_prior"))
+    before = _before(blocked.groupBy("_block").agg(F.max(value).alias("_m")), [], F.max("_m"), "_prior").drop("_m")
     local = F.max(value).over(W.partitionBy("_block").orderBy(seq).rowsBetween(W.unboundedPreceding, -1))
-    out = blocked.withColumn("_local", local).join(F.broadcast(before), "_block")
-    return out.withColumn("_seen", F.greatest("_local", "_prior")).drop("_local", "_prior", "_block")
+    return _met(blocked.withColumn("_local", local), before, ["_block"]).withColumn("_seen", F.greatest("_local", "_prior")).drop("_local", "_prior", "_block")
 
 
 def count_window(df: DataFrame, w: CountWindow) -> DataFrame:

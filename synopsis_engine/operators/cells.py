@@ -10,6 +10,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 from functools import reduce
+from operator import and_
 from typing import ClassVar
 
 from pyspark.sql import Column, DataFrame
@@ -56,6 +57,34 @@ class CellSynopsis:
             raise ValueError("only states of one type and equal parameters merge")
 
 
+def distinct_requests(queries: DataFrame, on: list[str], key: str) -> DataFrame:
+    """What is asked, once each: on, _key. Nothing else of a request enters the lookup, so its names cannot clash."""
+    return queries.select(*on, F.col(key).alias("_key")).distinct()
+
+
+def given_back(queries: DataFrame, found: DataFrame, on: list[str], key: str, name: str, absent: Column) -> DataFrame:
+    """queries, each as often as it was made, with the answer `name` of found(on, _key, name)."""
+    found = found.select(*[F.col(c).alias(f"_on{i}") for i, c in enumerate([*on, "_key"])], F.col(name).alias("_answer"))
+    same = reduce(and_, [queries[c].eqNullSafe(found[f"_on{i}"]) for i, c in enumerate([*on, key])])
+    met = queries.join(found, same, "left")
+    return met.select(*[queries[c] for c in queries.columns], F.coalesce(met["_answer"], absent).alias(name))
+
+
+def meet(asked: DataFrame, cells: DataFrame, on: list[str]) -> DataFrame:
+    """Requests with all cells of their scope: states of some hundred cells, so the join is on the scope alone. Without a scope
+    the single state is sent to every request, its size being that of one synopsis."""
+    return asked.join(cells, on) if on else asked.join(F.broadcast(cells))
+
+
+def per_scope(queries: DataFrame, values: DataFrame, on: list[str], absent: Column) -> DataFrame:
+    """queries with the estimate of their scope."""
+    if not on:
+        return queries.join(F.broadcast(values.select("estimate")), how="left").withColumn("estimate", F.coalesce("estimate", absent))
+    found = values.select(*[F.col(c).alias(f"_on{i}") for i, c in enumerate(on)], F.col("estimate").alias("_answer"))
+    met = queries.join(found, reduce(and_, [queries[c].eqNullSafe(found[f"_on{i}"]) for i, c in enumerate(on)]), "left")
+    return met.select(*[queries[c] for c in queries.columns], F.coalesce("_answer", absent).alias("estimate"))
+
+
 @dataclass(frozen=True)
 class _Matrix(CellSynopsis):
     width: int = 65536
@@ -73,8 +102,8 @@ class _Matrix(CellSynopsis):
         return hashed.withColumn("_cell", F.explode(self._cells(F.col("_x"), value))).select("*", "_cell.*")
 
     def _lookup(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
-        """queries with r, and the cell's v (0 where the state has none)."""
-        asked = self._exploded(queries, F.col(key), lambda x, r: F.lit(0)).drop("_cell", "v")
+        """Distinct requests (on, _key) with _x, r, and the cell's v (0 where the state has none)."""
+        asked = self._exploded(distinct_requests(queries, on, key), F.col("_key"), lambda x, r: F.lit(0)).drop("_cell", "v")
         held = states.select(*on, "r", "c", "v")
         return asked.join(held, [*on, "r", "c"], "left").withColumn("v", F.coalesce("v", F.lit(0).cast("long")))
 
@@ -92,8 +121,8 @@ class CountMin(_Matrix):
 
     def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
         """queries with estimate; `on` are scope columns that states and queries share."""
-        found = self._lookup(states, queries, on, key)
-        return found.groupBy(*queries.columns).agg(F.min("v").alias("estimate"))
+        found = self._lookup(states, queries, on, key).groupBy(*on, "_key").agg(F.min("v").alias("estimate"))
+        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
 
     def top_k(self, states: DataFrame, candidates: DataFrame, on: list[str], key: str, k: int) -> DataFrame:
         points = self.point(states, candidates, on, key)
@@ -131,7 +160,8 @@ class FastAgms(_Matrix):
         sign = F.when(F.lit(False), 0)
         for r in range(self.depth):
             sign = sign.when(F.col("r") == r, hashing.sign_hash(F.col("_x"), r, self.seed))
-        return self._median(found.withColumn("e", F.col("v") * sign), list(queries.columns), "e")
+        found = self._median(found.withColumn("e", F.col("v") * sign), [*on, "_key"], "e")
+        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
 
 
 @dataclass(frozen=True)
@@ -155,6 +185,16 @@ class EquiWidthHistogram(CellSynopsis):
         inside = states.where((F.col("bucket") >= 0) & (F.col("bucket") < self.n_buckets))
         return inside.groupBy(*scope).agg(F.sum(F.col("v") * share).alias("estimate"))
 
+    def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
+        """queries with the estimated rows below their key: whole buckets, and a linear share of the key's own."""
+        asked = distinct_requests(queries, on, key)
+        step = (self.hi - self.lo) / self.n_buckets
+        left = F.lit(self.lo) + F.col("bucket") * step
+        share = F.when(F.col("bucket") < 0, F.when(F.col("_key") >= self.lo, 1.0).otherwise(0.0)).when(F.col("bucket") >= self.n_buckets, 0.0)
+        share = share.otherwise(F.greatest(F.lit(0.0), F.least(F.lit(1.0), (F.col("_key") - left) / step)))
+        met = meet(asked, states.select(*on, "bucket", "v"), on)
+        return given_back(queries, met.groupBy(*on, "_key").agg(F.sum(F.col("v") * share).alias("estimate")), on, key, "estimate", F.lit(0.0))
+
     def density(self, states: DataFrame, x: float) -> DataFrame:
         at = math.floor((x - self.lo) / (self.hi - self.lo) * self.n_buckets)
         return states.where(F.col("bucket") == at).withColumn("density", F.col("v") / ((self.hi - self.lo) / self.n_buckets))
@@ -176,9 +216,13 @@ class DDSketch(CellSynopsis):
         size = F.ceil(F.log(F.abs(key)) / math.log(self.gamma))
         return df.withColumns({"sign": F.signum(key).cast("int"), "bin": F.when(key == 0, 0).otherwise(size).cast("int"), "v": weight})
 
+    def _fold(self, rows: DataFrame, scope: list[str]) -> DataFrame:
+        """Cells of at most max_bins bins: what partial and combine return never holds more."""
+        return self.collapse(super()._fold(rows, scope), scope).drop("collapsed")
+
     def collapse(self, states: DataFrame, scope: list[str]) -> DataFrame:
-        """At most max_bins bins a scope: lower ones are added to the lowest kept; `collapsed` says whether that was so."""
-        rank = F.row_number().over(W.partitionBy(*scope).orderBy(F.desc(F.col("sign") * (F.col("bin") + 100000))))
+        """At most max_bins bins a scope: those of lower values are added to the lowest kept; `collapsed` says whether that was so."""
+        rank = F.row_number().over(W.partitionBy(*scope).orderBy(F.desc("sign"), F.desc(F.col("sign") * F.col("bin"))))
         kept = states.withColumn("_rank", rank)
         lowest = F.max(F.when(F.col("_rank") == self.max_bins, F.struct("sign", "bin"))).over(W.partitionBy(*scope))
         over = F.col("_rank") > self.max_bins
@@ -188,8 +232,8 @@ class DDSketch(CellSynopsis):
         return moved.groupBy(*scope, "sign", "bin").agg(F.sum("v").alias("v"), F.max("_over").alias("collapsed"))
 
     def subtract(self, scope: list[str], a: DataFrame, b: DataFrame) -> DataFrame:
-        for s in (a, b):
-            if "collapsed" in s.columns and s.where("collapsed").limit(1).count():
+        for s in (a, b):  # a state with all of its bins in use may have lost lower ones
+            if s.groupBy(*scope).agg(F.count("*").alias("n")).where(F.col("n") >= self.max_bins).limit(1).count():
                 raise ValueError("a collapsed sketch has no inverse")
         return super().subtract(scope, a, b)
 
@@ -209,6 +253,12 @@ class DDSketch(CellSynopsis):
         hit = cum.where((F.col("cum") > want) & (F.col("cum") - F.col("v") <= want))
         return hit.select(*scope, "q", self.value().alias("estimate"))
 
+    def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
+        """queries with the elements in bins up to their key."""
+        met = meet(distinct_requests(queries, on, key), states.withColumn("_value", self.value()).select(*on, "_value", "v"), on)
+        found = met.groupBy(*on, "_key").agg(F.sum(F.when(F.col("_value") <= F.col("_key"), F.col("v")).otherwise(0)).alias("estimate"))
+        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
+
     def rank(self, states: DataFrame, scope: list[str], x: float) -> DataFrame:
         """Elements in bins up to x."""
         return states.groupBy(*scope).agg(F.sum(F.when(self.value() <= x, F.col("v")).otherwise(0)).alias("rank"), F.sum("v").alias("n"))
@@ -248,11 +298,21 @@ class HyperLogLog(CellSynopsis):
         return cls(1 << math.ceil(math.log2((1.04 / error) ** 2)))
 
     def expand(self, df: DataFrame, key: Column, weight: Column) -> DataFrame:
-        shift = 32 - int(math.log2(self.registers))
+        bits = int(math.log2(self.registers))
+        if self.hash == "fast":  # one hash: the register from its high bits, the rank from trailing zeros of its low half
+            hashed = df.withColumn("_h", F.xxhash64(key))
+            low = F.col("_h").bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))
+            rank = F.when(low == 0, 33).otherwise(F.bit_count(low.bitwiseAND(-low) - 1) + 1)
+            return hashed.withColumns({"reg": F.shiftrightunsigned("_h", 64 - bits).cast("int"), "v": rank.cast("int")})
+        shift = 32 - bits
         first, second = fingerprint(key, self.hash, 0), fingerprint(key, self.hash, 1)
         rank = F.when(second == 0, 33).otherwise(33 - F.length(F.bin(second)))
         return df.withColumns({"reg": F.shiftright(first, shift).cast("int"), "v": rank.cast("int")})
 
+    def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
+        """queries with the distinct count of their window; the key of a request plays no part."""
+        return per_scope(queries, self.distinct(states, on), on, F.lit(0.0))
+
     def distinct(self, states: DataFrame, scope: list[str]) -> DataFrame:
         m = self.registers
         alpha = 0.7213 / (1 + 1.079 / m)
@@ -285,11 +345,15 @@ class BloomFilter(CellSynopsis):
     def expand(self, df: DataFrame, key: Column, weight: Column) -> DataFrame:
         return df.withColumn("pos", F.explode(self.positions(fingerprint(key)))).withColumn("v", F.lit(1))
 
+    def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
+        return self.contains(states, queries, on, key)
+
     def contains(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
-        """queries (distinct rows) with member."""
-        asked = queries.withColumn("pos", F.explode(F.array_distinct(self.positions(fingerprint(F.col(key))))))
+        """queries with member."""
+        asked = distinct_requests(queries, on, key).withColumn("pos", F.explode(F.array_distinct(self.positions(fingerprint(F.col("_key"))))))
         found = asked.join(states.select(*on, "pos", "v"), [*on, "pos"], "left")
-        return found.groupBy(*queries.columns).agg((F.count("v") == F.count("pos")).alias("member"))
+        found = found.groupBy(*on, "_key").agg((F.count("v") == F.count("pos")).alias("member"))
+        return given_back(queries, found, on, key, "member", F.lit(False))
 
     def fill(self, states: DataFrame, scope: list[str]) -> DataFrame:
         """Share of set bits, and the cardinality it speaks for."""
@@ -321,11 +385,16 @@ class CuckooFilter(CellSynopsis):
     def remove(self, scope: list[str], states: DataFrame, df: DataFrame, key: str) -> DataFrame:
         return self.subtract(scope, states, self.partial(df, scope, key))
 
+    def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
+        return self.contains(states, queries, on, key)
+
     def contains(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
-        b1, b2, fp = self._place(F.col(key))
-        asked = queries.withColumns({"b1": b1, "b2": b2, "fp": fp})
-        found = asked.join(states.where(F.col("v") > 0), [*on, "b1", "b2", "fp"], "left")
-        return found.select(*queries.columns, F.coalesce(F.col("v") > 0, F.lit(False)).alias("member"))
+        """queries with member."""
+        b1, b2, fp = self._place(F.col("_key"))
+        asked = distinct_requests(queries, on, key).withColumns({"b1": b1, "b2": b2, "fp": fp})
+        held = states.where(F.col("v") > 0).select(*on, "b1", "b2", "fp", F.lit(True).alias("member"))
+        found = asked.join(held, [*on, "b1", "b2", "fp"], "left_semi").withColumn("member", F.lit(True))
+        return given_back(queries, found, on, key, "member", F.lit(False))
 
     def load(self, states: DataFrame, scope: list[str]) -> DataFrame:
         return states.groupBy(*scope).agg((F.sum("v") / (self.buckets * self.slots)).alias("load"))

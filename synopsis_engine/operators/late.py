@@ -36,3 +36,17 @@ def repair_count_windows(df: DataFrame, late, key, order: list[str], w: CountWin
 
 def apply_deltas(base: DataFrame, deltas: DataFrame, by: list[str]) -> DataFrame:
     return base.unionByName(deltas).groupBy(*by).agg(F.sum("v").alias("v")).where("v <> 0")
+
+
+def moves(before: DataFrame, after: DataFrame, row_id: str, window: list[str]) -> tuple[DataFrame, DataFrame]:
+    """Rows of `before` and of `after` whose windows differ: what leaves a window, and what enters one."""
+    named = [row_id, *window]
+    same = lambda a, b: a.join(b.select(*named), named, "left_anti")
+    return same(before, after), same(after, before)
+
+
+def apply_moves(synopsis, scope: list[str], states: DataFrame, gone: DataFrame, come: DataFrame, key: str) -> DataFrame:
+    """States after rows left and entered windows, by states of those rows alone; cells that reach zero go."""
+    if not synopsis.traits.invertible:
+        raise ValueError("a repair needs an inverse of merge")
+    return synopsis.combine(scope, states, synopsis.partial(gone, scope, key, -1), synopsis.partial(come, scope, key)).where("v <> 0")

@@ -39,13 +39,18 @@ def range_join(points: DataFrame, ranges: DataFrame, at: str, lo: str, hi: str,
 
 
 def asof(left: DataFrame, right: DataFrame, on: str, by: list[str], value: str, direction: str = "backward") -> DataFrame:
-    """left with `value` of the nearest right row at or before (backward) or at or after (forward) `on`, by key."""
+    """left with `value` of the right row at or before (backward), at or after (forward) or nearest to `on`, by key; of two
+    equally near rows the earlier one. A number or a time."""
     asked = left.withColumn("_side", F.lit(1))
-    given = right.select(*by, on, F.col(value)).withColumn("_side", F.lit(0))
+    given = right.select(*by, on, F.struct(F.col(on).alias("at"), F.col(value).alias("x")).alias("_given")).where(F.col(value).isNotNull()).withColumn("_side", F.lit(0))
     both = given.unionByName(asked, allowMissingColumns=True)
-    order = [F.col(on), F.col("_side")] if direction == "backward" else [F.col(on).desc(), F.col("_side")]
-    found = F.last(value, ignorenulls=True).over(W.partitionBy(*by).orderBy(*order))
-    return both.withColumn(value, found).where("_side = 1").drop("_side")
+    ahead = W.partitionBy(*by).orderBy(on, "_side")
+    behind = W.partitionBy(*by).orderBy(F.col(on).desc(), "_side")
+    found = both.withColumns({"_b": F.last("_given", ignorenulls=True).over(ahead), "_f": F.last("_given", ignorenulls=True).over(behind)})
+    apart = lambda a, b: F.abs(a.cast("timestamp").cast("double") - b.cast("timestamp").cast("double")) if "time" in left.schema[on].dataType.simpleString() else F.abs(a - b)
+    nearer = F.when(F.col("_f").isNull() | (apart(F.col("_b.at"), F.col(on)) <= apart(F.col("_f.at"), F.col(on))), F.col("_b")).otherwise(F.col("_f"))
+    chosen = {"backward": F.col("_b"), "forward": F.col("_f"), "nearest": F.coalesce(nearer, "_b", "_f")}[direction]
+    return found.withColumn(value, chosen["x"]).where("_side = 1").drop("_side", "_given", "_b", "_f")
 
 
 def interval_join(a: DataFrame, b: DataFrame, on: str, ts_a: str, ts_b: str, lo: str, hi: str) -> DataFrame:

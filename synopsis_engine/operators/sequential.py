@@ -32,9 +32,22 @@ class ObjectSynopsis:
         raise NotImplementedError
 
     def update_batch(self, xs: Iterable) -> None:
+        """Override with a vectorised form where there is one."""
         for x in xs:
             self.update(x)
 
+    def invert(self, other: ObjectSynopsis) -> None:
+        """Takes another state out of this one, if traits say that this is possible."""
+        raise NotImplementedError
+
+    def decrement(self, x) -> None:
+        """Takes one element out, if traits say that this is possible."""
+        raise NotImplementedError
+
+    def ask(self, key):
+        """The answer to a request with this key; the whole result unless a subclass says otherwise."""
+        return self.result()
+
 
 REGISTRY: dict[str, type[ObjectSynopsis]] = {}
 
@@ -87,6 +100,68 @@ def build(df: DataFrame, scope: list[str], value: str, make, schema: str, rows)
     return single(cols).groupBy(*by).applyInPandas(whole, schema)
 
 
+class Factory:
+    """A user's synopsis as a job takes it: makes states, and has their traits."""
+
+    def __init__(self, make, answer: str = "double"):
+        self.make, self.answer, self.traits = make, answer, make().traits
+
+
+def _typed(df: DataFrame, names: list[str]) -> str:
+    return "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in df.schema.fields if f.name in names)
+
+
+def states(df: DataFrame, scope: list[str], value: str, factory: Factory, names: dict[str, str]) -> DataFrame:
+    """scope, state (pickled): partial states of a mergeable synopsis, merged by scope; of another one, a state of all
+    values of a scope in the order of ts."""
+    make, mergeable = factory.make, factory.traits.mergeable
+    ts = names["ts"]
+    cols = df.select(*scope, F.col(value).alias("_x"), F.col(ts).alias("_ts")) if scope else df.select(F.lit(0).alias("_one"), F.col(value).alias("_x"), F.col(ts).alias("_ts"))
+    by = scope or ["_one"]
+    schema = _typed(cols, by) + "state binary"
+
+    def partial(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: dict[tuple, ObjectSynopsis] = {}
+        for pdf in batches:
+            for key, part in pdf.groupby(by, sort=False, dropna=False):
+                held.setdefault(key, make()).update_batch(part["_x"].tolist())
+        yield pd.DataFrame([(*k, pickle.dumps(s)) for k, s in held.items()], columns=[*by, "state"])
+
+    def whole(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        state = build_local(make, pdf.sort_values("_ts", kind="stable")["_x"].tolist())
+        return pd.DataFrame([(*key, pickle.dumps(state))], columns=[*by, "state"])
+
+    if mergeable:
+        return merged_states(cols.mapInPandas(partial, schema), by).drop("_one")
+    return cols.groupBy(*by).applyInPandas(whole, schema).drop("_one")
+
+
+def merged_states(parts: DataFrame, scope: list[str]) -> DataFrame:
+    """The states of a scope as one: partial states are few, one a task and scope."""
+
+    def merge(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        first, *rest = (pickle.loads(b) for b in pdf["state"])
+        for s in rest:
+            first.merge(s)
+        return pd.DataFrame([(*key, pickle.dumps(first))], columns=[*scope, "state"])
+
+    rows = parts.select(*scope, "state")
+    return rows.groupBy(*scope).applyInPandas(merge, rows.schema)
+
+
+def asked(held: DataFrame, located: DataFrame, on: list[str], key: str, answer: str) -> DataFrame:
+    """Located requests with estimate, what the state of their scope says to the key: a state goes to the requests of its scope."""
+    out = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in located.schema.fields) + f", estimate {answer}"
+    columns = located.columns
+
+    def one(_: tuple, requests: pd.DataFrame, states: pd.DataFrame) -> pd.DataFrame:
+        state = pickle.loads(states["state"].iloc[0]) if len(states) else None
+        values = [None if state is None else state.ask(k) for k in requests[key].tolist()]
+        return requests[columns].assign(estimate=pd.Series(values, index=requests.index, dtype=object))
+
+    return located.groupBy(*on).cogroup(held.groupBy(*on)).applyInPandas(one, out)
+
+
 def members(df: DataFrame, key: str, state: bytes, name: str = "member") -> DataFrame:
     """df with whether the pickled membership state holds key. The state is of fixed size, so every task gets it."""
 

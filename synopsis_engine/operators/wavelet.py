@@ -17,6 +17,9 @@ from pyspark.sql.window import Window as W
 from ..plans.traits import ORDERED
 
 
+TRIM_SHARES = 64
+
+
 def _shr(x: Column, bits: Column) -> Column:
     return F.call_function("shiftright", x, bits)
 
@@ -57,10 +60,15 @@ class HaarWavelet:
         return self.trim(out, scope) if self.max_coeffs else out
 
     def trim(self, cells: DataFrame, scope: list[str]) -> DataFrame:
-        """The max_coeffs cells of greatest normalised size, and the total."""
+        """The max_coeffs cells of greatest normalised size, and the total. The first of each of some shares of the cells come
+        first, so that one task ends with a bounded number of cells whatever their count."""
         size = F.col("diff") * F.col("diff") / F.pow(F.lit(2.0), F.col("lvl") + 1)
-        order = W.partitionBy(*scope, F.col("lvl") == -1).orderBy(size.desc(), "lvl", "pos")
-        return cells.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= self.max_coeffs).drop("_rank")
+        share = F.pmod(F.xxhash64("lvl", "pos"), F.lit(TRIM_SHARES))
+        out = cells
+        for by in ([share], []):
+            order = W.partitionBy(*scope, F.col("lvl") == -1, *by).orderBy(size.desc(), "lvl", "pos")
+            out = out.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= self.max_coeffs).drop("_rank")
+        return out
 
     @staticmethod
     def overlap(left: Column, right: Column, start: Column, end: Column) -> Column:

@@ -48,14 +48,15 @@ def _unit(i, salt: int):
 
 
 def generate(spark: SparkSession, kind: str, n: int, seed: int = 42) -> DataFrame:
-    """seq, key: uniform in [0, 1000), normal (1000, 300), zipf (1.1, keys from 1), or ip (32 bits)."""
+    """seq, key: uniform in [0, 1000), normal (1000, 300), zipf (exponent 1.1, keys from 1 to 2**32), or ip (32 bits)."""
     i = F.col("id")
     if kind == "uniform":
         key = F.floor(_unit(i, seed) * 1000)
     elif kind == "normal":
         key = F.round(1000 + 300 * F.sqrt(-2 * F.log(_unit(i, seed))) * F.cos(2 * math.pi * _unit(i, seed + 1)))
     elif kind == "zipf":
-        key = F.least(F.floor(F.pow(_unit(i, seed), F.lit(-1 / 0.1))), F.lit(float(1 << 40)))  # tail of exponent 1.1
+        # inverse of the distribution function of a power law of exponent 1.1 over 32-bit keys
+        key = F.floor(F.pow(1 - _unit(i, seed) * (1 - float(1 << 32) ** -0.1), F.lit(-10.0)))
     elif kind == "ip":
         key = F.floor(_unit(i, seed) * float(1 << 32))
     else:
@@ -84,6 +85,19 @@ def append_delta(batch: DataFrame, batch_id: int, path: str) -> None:
     batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
 
+def compact_deltas(spark: SparkSession, path: str, synopsis, scope: list[str], upto: int) -> str:
+    """The deltas of batches up to a number as one, in a new folder whose name is returned; read it with the later batches."""
+    known = spark.read.parquet(path).where(F.col("batch") <= upto)
+    out = f"{path.rstrip('/')}-compacted/batch={upto}"
+    synopsis.combine(scope, known.drop("batch")).write.mode("overwrite").parquet(out)
+    return out
+
+
+def write_result(df: DataFrame, fmt: str, path: str, **options) -> None:
+    """Answers to parquet, orc, json or csv."""
+    df.write.format(fmt).options(**options).mode("overwrite").save(path)
+
+
 def delta_states(spark: SparkSession, path: str, synopsis, scope: list[str]) -> DataFrame:
     """The sum of all deltas."""
     return synopsis.combine(scope, spark.read.parquet(path))

@@ -1,12 +1,16 @@
-"""Structured Streaming forms: chained slices, late acceptance, keyed count windows, answers from state tables.
+"""Structured Streaming forms: chained slices, sessions, late acceptance, keyed count windows, samples and filters as state, order
+correction, answers from state tables, progress.
 
 Event times are cast to TIMESTAMP (sessions in UTC), as watermarks take no other type.
 """
 
 from __future__ import annotations
 
+import json
+import pickle
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -14,6 +18,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.windows import Sliding, bucket
 from ..operators import evaluate
+from ..operators.sequential import CuckooLayout
 from ..sources.io import append_delta, delta_states
 
 
@@ -65,25 +70,110 @@ def answer_timestamped(queries: DataFrame, synopsis, key: str, arrival: str, ts:
     return queries.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint)
 
 
+def sessions(sdf: DataFrame, by: list[str], ts: str, gap: int, delay: str, aggregates: list) -> DataFrame:
+    """Aggregates of the sessions of a key, emitted once the watermark has passed a session's end. aggregates: Columns with
+    names, such as built-in sketches or counts; their partial states merge as sessions do."""
+    at = F.session_window(ts, f"{gap} seconds").alias("w")
+    out = with_delay(sdf, ts, delay).groupBy(*by, at).agg(*aggregates)
+    return out.select(*by, F.col("w.start").alias("session_start"), F.col("w.end").alias("session_end"), *[c for c in out.columns if c not in (*by, "w")])
+
+
+def _stateful(sdf: DataFrame, by: str, step, columns: str, state: str, mode: str = "append", timeout=GroupStateTimeout.NoTimeout) -> DataFrame:
+    kind = sdf.schema[by].dataType.simpleString()
+    return sdf.groupBy(by).applyInPandasWithState(step, f"{by} {kind}, {columns}", state, mode, timeout)
+
+
 def count_windows(sdf: DataFrame, by: str, value: str, size: int) -> DataFrame:
     """by, window_id, n, total of every full count window of a key, in order of arrival."""
 
     def step(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         window, n, total = state.get if state.exists else (0, 0, 0.0)
-        out = []
         for pdf in pdfs:
-            for x in pdf[value]:
-                n, total = n + 1, total + x
-                if n == size:
-                    out.append((key[0], window, n, total))
-                    window, n, total = window + 1, 0, 0.0
+            at = (n + np.arange(len(pdf))) // size
+            sums = np.bincount(at, pdf[value], minlength=(n + len(pdf)) // size + 1)
+            sums[0] += total
+            full = (n + len(pdf)) // size
+            yield pd.DataFrame({by: key[0], "window_id": window + np.arange(full), "n": size, "total": sums[:full]})
+            window, n, total = window + full, (n + len(pdf)) % size, float(sums[full])
         state.update((window, n, total))
-        yield pd.DataFrame(out, columns=[by, "window_id", "n", "total"])
 
-    kind = sdf.schema[by].dataType.simpleString()
-    return sdf.groupBy(by).applyInPandasWithState(
-        step, f"{by} {kind}, window_id long, n long, total double", "window_id long, n long, total double", "append", GroupStateTimeout.NoTimeout
-    )
+    return _stateful(sdf, by, step, "window_id long, n long, total double", "window_id long, n long, total double")
+
+
+def samples(sdf: DataFrame, by: str, row_id: str, value: str, size: int, rank) -> DataFrame:
+    """by, row_id, value: the sample of each key that a batch touched, in update mode. rank: from row ids (a Series) to priorities,
+    the least of which stay; a hash gives a reservoir, negative arrival numbers a FIFO sample. The state holds `size` rows a key."""
+    kinds = {c: sdf.schema[c].dataType.simpleString() for c in (row_id, value)}
+
+    def step(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        ids, values = (list(x) for x in state.get) if state.exists else ([], [])
+        held = pd.DataFrame({row_id: ids, value: values})
+        for pdf in pdfs:
+            held = pd.concat([held, pdf[[row_id, value]]]) if len(held) else pdf[[row_id, value]]
+            held = held.assign(_rank=rank(held[row_id])).nsmallest(size, "_rank").drop(columns="_rank")
+        state.update((held[row_id].tolist(), held[value].tolist()))
+        yield held.assign(**{by: key[0]})[[by, row_id, value]]
+
+    columns = f"{row_id} {kinds[row_id]}, {value} {kinds[value]}"
+    return _stateful(sdf, by, step, columns, f"ids array<{kinds[row_id]}>, held array<{kinds[value]}>", "update")
+
+
+def seen_before(sdf: DataFrame, by: str, key: str, **layout) -> DataFrame:
+    """by, key, seen: whether a cuckoo filter of the key's earlier elements holds it; each group has a filter of fixed size."""
+    kind = sdf.schema[key].dataType.simpleString()
+
+    def step(group: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        held = pickle.loads(state.get[0]) if state.exists else CuckooLayout(**layout)
+        for pdf in pdfs:
+            seen = []
+            for x in pdf[key].tolist():  # each answer depends on the insertions before it
+                seen.append(held.contains(x))
+                if not seen[-1]:
+                    held.update(x)
+            yield pd.DataFrame({by: group[0], key: pdf[key], "seen": seen})
+        state.update((pickle.dumps(held),))
+
+    return _stateful(sdf, by, step, f"{key} {kind}, seen boolean", "filter binary")
+
+
+def in_order(sdf: DataFrame, by: str, ts: str, value: str, delay: str) -> DataFrame:
+    """by, ts, value, idx: elements held back until the watermark has passed them, then given in the order of ts, numbered
+    from 0 in each key; what comes behind the watermark is dropped."""
+    kind = sdf.schema[value].dataType.simpleString()
+
+    def step(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        times, values, n = (list(state.get[0]), list(state.get[1]), state.get[2]) if state.exists else ([], [], 0)
+        held = pd.concat([pd.DataFrame({ts: pd.to_datetime(pd.Series(times, dtype="int64"), unit="us"), value: values}), *[p[[ts, value]] for p in pdfs]])
+        mark = pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms")
+        held = held.sort_values(ts, kind="stable")
+        ready = held[held[ts] <= mark]
+        rest = held[held[ts] > mark]
+        out = ready.assign(**{by: key[0], "idx": n + np.arange(len(ready))})
+        state.update((rest[ts].astype("datetime64[us]").astype("int64").tolist(), rest[value].tolist(), n + len(ready)))
+        if len(rest):
+            state.setTimeoutTimestamp(int(rest[ts].min().value // 1_000_000) + 1)
+        yield out[[by, ts, value, "idx"]]
+
+    rows = with_delay(sdf, ts, delay)
+    return _stateful(rows, by, step, f"{ts} timestamp, {value} {kind}, idx long", f"times array<long>, held array<{kind}>, n long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def started(writer, every: str | None = None):
+    """The started query: every interval, or (None) over what is there, in as many batches as the source gives, then ended."""
+    return (writer.trigger(processingTime=every) if every else writer.trigger(availableNow=True)).start()
+
+
+def progress(query) -> list[dict]:
+    """A row for each batch so far: rows, rows a second, milliseconds, rows and bytes of state, watermark."""
+    out = []
+    for p in query.recentProgress:
+        p = json.loads(p.json) if hasattr(p, "json") else dict(p)
+        state = p.get("stateOperators", [])
+        out.append({
+            "batch": p["batchId"], "rows": p["numInputRows"], "rows_a_second": p.get("processedRowsPerSecond", 0.0), "ms": p["durationMs"].get("triggerExecution", 0),
+            "state_rows": sum(s["numRowsTotal"] for s in state), "state_bytes": sum(s["memoryUsedBytes"] for s in state), "watermark": p.get("eventTime", {}).get("watermark"),
+        })
+    return out
 
 
 def interval_join(a: DataFrame, b: DataFrame, on: str, ts_a: str, ts_b: str, lo: str, hi: str) -> DataFrame:

@@ -12,13 +12,13 @@ def test_wavelet_queries_reach_every_row(spark):
     n, total = lines.count(), lines.selectExpr("cast(sum(l_quantity) as long)").head()[0]
     assert n > 4096
     q = catalog.queries()
-    assert q["haar_coeffs_all"](spark, SMALL).where("lvl = -1").head()["diff"] == total
-    for name in ("haar_point_all", "haar_reconstruct_all", "manager_point_all"):
+    assert q["haar_coeffs"](spark, SMALL).where("lvl = -1").head()["diff"] == total
+    for name in ("haar_point", "haar_reconstruct", "manager_point"):
         got = q[name](spark, SMALL).selectExpr("count(distinct i)", "min(i)", "max(i)", "sum(estimate)").head()
         assert tuple(got) == (n, 0, n - 1, total)
-    assert q["manager_range_sum_all"](spark, SMALL).where("q_id = 0").head()["estimate"] == total
+    assert q["manager_range_sum"](spark, SMALL).where("q_id = 0").head()["estimate"] == total
 
 
 def test_set_operations_take_every_customer(spark):
-    union = catalog.queries()["rel_union_customers"](spark, SMALL)
+    union = catalog.queries()["rel_union"](spark, SMALL)
     assert spark.read.parquet(f"{SMALL}/customer.parquet").selectExpr("c_custkey as k").join(union, "k", "left_anti").count() == 0
