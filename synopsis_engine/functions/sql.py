@@ -21,7 +21,7 @@ def register(spark: SparkSession, width: int = 65536, depth: int = 5, seed: int
     spark.sql(f"{make} syn_row_hash(x bigint, r int) returns int return cast(case r {case} end as int)")
     spark.sql(f"{make} syn_cells(x string) returns table(r int, c int) return select r, syn_row_hash(syn_fingerprint(x), r) as c from range(0, {depth}) as t(n) lateral view explode(array(cast(n as int))) as r")
     spark.udtf.register("syn_every", Every)
-    spark.udf.register("syn_sample_mean", sample_mean)
+    spark.udf.register("syn_sample_mean", pandas_udf(sample_mean, "double"))
     return ["syn_fingerprint", "syn_row_hash", "syn_cells", "syn_every", "syn_sample_mean"]
 
 
@@ -34,7 +34,6 @@ class Every:
             yield i, i * step
 
 
-@pandas_udf("double")
 def sample_mean(value: pd.Series, priority: pd.Series, size: pd.Series) -> float:
     """Mean of the values of least priority; for groups that fit in a task."""
     k = int(size.iloc[0])

@@ -78,7 +78,7 @@ class SynopsisJob:
         self.validate()
         data, w, scope, parts = self.data, self.window, self.scope, self.parts
         if scope:
-            own = data.drop("idx").withColumn("_all", data["idx"])
+            own = data.withColumnRenamed("idx", "_all")
             data, parts = win.global_index(own, F.col("_all"), ["_all"], by=scope).drop("_all"), 1
         if isinstance(w, win.Session):
             rows = win.sessions(data, self.ts, w.gap, scope, ["idx"]).withColumn("_slice", F.col("session_start"))

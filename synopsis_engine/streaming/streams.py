@@ -143,16 +143,19 @@ def in_order(sdf: DataFrame, by: str, ts: str, value: str, delay: str) -> DataFr
 
     def step(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         times, values, n = (list(state.get[0]), list(state.get[1]), state.get[2]) if state.exists else ([], [], 0)
-        held = pd.concat([pd.DataFrame({ts: pd.to_datetime(pd.Series(times, dtype="int64"), unit="us"), value: values}), *[p[[ts, value]] for p in pdfs]])
-        mark = pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms")
-        held = held.sort_values(ts, kind="stable")
-        ready = held[held[ts] <= mark]
-        rest = held[held[ts] > mark]
-        out = ready.assign(**{by: key[0], "idx": n + np.arange(len(ready))})
+        frames = [p[[ts, value]] for p in pdfs]
+        if times:
+            frames.insert(0, pd.DataFrame({ts: pd.to_datetime(pd.Series(times, dtype="int64"), unit="us"), value: values}))
+        if not frames:
+            return
+        held = pd.concat(frames, ignore_index=True).sort_values(ts, kind="stable")
+        late = held[ts] > pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms")
+        ready, rest = held[~late], held[late]
         state.update((rest[ts].astype("datetime64[us]").astype("int64").tolist(), rest[value].tolist(), n + len(ready)))
         if len(rest):
             state.setTimeoutTimestamp(int(rest[ts].min().value // 1_000_000) + 1)
-        yield out[[by, ts, value, "idx"]]
+        if len(ready):
+            yield ready.assign(**{by: key[0], "idx": n + np.arange(len(ready))})[[by, ts, value, "idx"]]
 
     rows = with_delay(sdf, ts, delay)
     return _stateful(rows, by, step, f"{ts} timestamp, {value} {kind}, idx long", f"times array<long>, held array<{kind}>, n long", "append", GroupStateTimeout.EventTimeTimeout)

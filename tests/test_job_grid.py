@@ -16,7 +16,7 @@ from synopsis_engine.operators.wavelet import HaarWavelet
 from synopsis_engine.plans.job import SynopsisJob
 from synopsis_engine.plans.traits import NONE
 
-START = datetime(2024, 1, 1)
+START, EPOCH = datetime(2024, 1, 1), datetime(1970, 1, 1)
 SCHEMA = "row_id long, ts timestamp_ntz, part string, key long"
 DATA = [(i, START + timedelta(seconds=97 * i + (1500 if i % 40 > 30 else 0)), "ab"[i % 3 % 2], 1 + i * i % 23) for i in range(160)]
 DATA.sort(key=lambda r: (r[1], r[0]))
@@ -70,11 +70,10 @@ def members(kind: str, stratified: bool) -> dict[tuple, list[tuple]]:
             out[part, 0] = rows
         else:
             for r in rows:
-                for k in range(int((r[1] - START).total_seconds()) // w.slide, -(10**6), -1):
-                    begin = START + timedelta(seconds=k * w.slide)
-                    if begin + timedelta(seconds=w.length) <= r[1]:
-                        break
+                begin = EPOCH + (r[1] - EPOCH) // timedelta(seconds=w.slide) * timedelta(seconds=w.slide)
+                while begin + timedelta(seconds=w.length) > r[1]:
                     out[part, begin, begin + timedelta(seconds=w.length)].append(r)
+                    begin -= timedelta(seconds=w.slide)
     return out
 
 
