@@ -896,7 +896,7 @@ def _(spark, d):
     )
 
 
-def accuracy(spark, d, parts: int = 8) -> DataFrame:
+def accuracy(spark, d, parts: int = 8, coefficients: int = 10_000, block: int = 10_000) -> DataFrame:
     """Five questions: mean relative error of one central state and of `parts` partial ones, and the ratio of state sizes."""
     li = table(spark, d, "lineitem")
     split = li.withColumn("p", F.pmod(F.xxhash64(*li.columns), F.lit(parts)))
@@ -926,8 +926,8 @@ def accuracy(spark, d, parts: int = 8) -> DataFrame:
     row("reservoir", res_err(one), res_err(many), many.count() / one.count())
     seq = line_sequence(spark, d)
     size = seq.count()
-    levels, wave = max(1, (size - 1).bit_length()), HaarWavelet(10_000)
-    asked = seq.groupBy((F.floor(F.col("idx") / 10_000) * 10_000).alias("l")).agg(F.sum("value").alias("x")).withColumn("r", F.col("l") + 9_999)
+    levels, wave = max(1, (size - 1).bit_length()), HaarWavelet(coefficients)
+    asked = seq.groupBy((F.floor(F.col("idx") / block) * block).alias("l")).agg(F.sum("value").alias("x")).withColumn("r", F.col("l") + block - 1)
     central = wave.partial(seq, [], "idx", "value", levels)
     manager = Manager(wave, parts, max(1, (size // parts).bit_length()))
     cells = manager.register(seq, [], "idx", "value")

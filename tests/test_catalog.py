@@ -30,7 +30,7 @@ def test_gives_rows(spark, name):
 
 def test_accuracy_of_distribution(spark):
     """Mergeable synopses lose nothing by distribution and need no more cells; the manager holds a state a part."""
-    got = {r["query"]: r for r in catalog.accuracy(spark, SMALL, parts=4).collect()}
+    got = {r["query"]: r for r in catalog.accuracy(spark, SMALL, parts=4, coefficients=200, block=1000).collect()}
     for name in ("count_min", "hyperloglog", "equi_width"):
         assert got[name]["central"] == pytest.approx(got[name]["distributed"]) and got[name]["size_ratio"] == 1.0
     assert got["reservoir"]["size_ratio"] == 1.0
