@@ -17,7 +17,8 @@ from pyspark.sql.window import Window as W
 from ..plans.traits import ORDERED
 
 
-TRIM_SHARES = 64
+#: shares of the cells that are trimmed first; levels of a wavelet that may be broadcast
+TRIM_SHARES, MOST_LEVELS = 64, 17
 
 
 def _shr(x: Column, bits: Column) -> Column:
@@ -84,7 +85,10 @@ class HaarWavelet:
         return F.when(F.col("lvl") == -1, whole).otherwise(F.col("diff") * more / (half * 2))
 
     def range_sum(self, cells: DataFrame, queries: DataFrame, on: list[str], levels: int) -> DataFrame:
-        """queries(…, l, r) with estimate: every cell of the scope meets the query."""
+        """queries(…, l, r) with estimate: every cell of the scope meets the query. Without a scope the cells of one wavelet are
+        broadcast, 2**levels at most; a longer one is asked by keys."""
+        if not on and levels > MOST_LEVELS:
+            return self.range_sum_by_keys(cells, queries, on, levels)
         joined = queries.join(cells, on) if on else queries.crossJoin(F.broadcast(cells))
         return joined.groupBy(*queries.columns).agg(F.sum(self.contribution(levels, F.col("l"), F.col("r"))).alias("estimate"))
 

@@ -38,7 +38,7 @@ class SynopsisJob:
     arrival: str = "q_arrival"
     q_ts: str = "q_ts"
     newest: int = 120
-    windowing: str = "planned"  # or bucketing or slicing, whatever the plan says
+    windowing: str = "planned"  # or bucketing or slicing, whatever the plan says, or cost
     divide: str = "splits"
     parts: int = 4  # of an order-based synopsis with a global output
     row_id: str | None = None  # tells rows apart; samples, count windows and repairs need it
@@ -113,7 +113,14 @@ class SynopsisJob:
 
     @property
     def windowing_used(self) -> str:
-        return self.plan().windowing if self.windowing == "planned" else self.windowing
+        """As planned, as told, or (cost) the cheaper of the two for the elements and slices at hand."""
+        if self.windowing != "cost":
+            return self.plan().windowing if self.windowing == "planned" else self.windowing
+        w, s = self.window, self.synopsis
+        n = self.data.count()
+        slices = max(1, win.slice_of(self.data, self.ts, w).select(*self.scope, "slice_start").distinct().count())
+        depth = getattr(s, "depth", 1)
+        return planner.choose_windowing(w, n, depth, min(getattr(s, "width", n) * depth, -(-n // slices) * depth), slices)
 
     def _names(self) -> dict[str, str]:
         return {"ts": self.ts, "row_id": self.row_id, "idx": "idx"}
