@@ -5,8 +5,6 @@ A row is known by its place in the input, so repeated ids and null ids are handl
 
 from __future__ import annotations
 
-import os
-
 from synopsis_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,7 +13,7 @@ from . import bpe, decontaminate, near_dedup, quality_classifier, secret_scan
 from .common import table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
-RANK_FILE = os.environ.get("BPE_RANK_FILE") or _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+RANK_FILE = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
 
 
 def _documents(docs: DataFrame) -> DataFrame:

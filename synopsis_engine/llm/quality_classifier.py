@@ -1,6 +1,7 @@
 """Quality scores by supervised subword embeddings, trained by stochastic gradient descent in numpy.
 
-A document is the mean of learned vectors of its words and of its character (byte) n-grams, all hashed into one table;
+A document is the mean of learned vectors of its words and of its n-grams of 3 and 4 UTF-8 bytes, all hashed into one table (a
+character of other scripts is two to four bytes, so a gram there is one or two characters);
 a softmax over two classes follows. As everything after the table is linear before the softmax, scoring needs one
 number a feature: the product of the table with the class vectors' difference.
 

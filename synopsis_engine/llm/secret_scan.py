@@ -2,7 +2,7 @@
 
 Each rule's regular expression is parsed into a Boolean query of trigrams that every match must contain (lower case):
 a conjunction over what is mandatory, alternatives where the expression has some. The index holds a posting
-(trigram, document key) for every trigram that a query names; intersecting postings is one aggregate by key, combined before the
+(trigram, document key) for every trigram that a query names, so another set of rules means another index; intersecting postings is one aggregate by key, combined before the
 exchange. Documents that a rule's query keeps are verified by the rule itself. A rule without mandatory trigrams scans
 every text.
 

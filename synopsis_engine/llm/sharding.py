@@ -4,7 +4,8 @@ Records are ordered by a hash of id and text, then by their place in the input,
 of equal texts, however large, is cut like any other. A sample drawn with probability proportional to size gives splitters at
 equal shares of bytes; records are range-partitioned by them; ranges that turn out overfull get further splitters from a
 denser sample of their own. Exact bytes and counts of the ranges, few rows, give every record its offset, hence its
-shard and slot. Sample, splitters and tallies are bounded by the number of ranges; no text is shuffled.
+shard and slot. Sample, splitters and tallies are bounded by the number of ranges, MOST_RANGES at most: beyond ROWS_A_RANGE rows in
+each, a task sorts more (spilling), with the same result. No text is shuffled.
 
 Defined cases: null text counts as empty (16 bytes, CRC 0); a null id is carried through; repeated rows each get a slot;
 an empty table gives no rows; a record larger than a shard's share has the shard to itself as far as neighbours allow;
@@ -23,7 +24,7 @@ from pyspark.sql.window import Window
 from .common import cut, plain_docs
 
 SHARDS, OVERHEAD, RANGES_A_SHARD, ROWS_A_RANGE, DRAWS_A_RANGE, OVERFULL, ROUNDS = 40, 16, 4, 1_000_000, 32, 2.0, 4
-MOST_RANGES = 1 << 15
+MOST_RANGES = 1 << 12
 Key = tuple[int, int]
 
 
