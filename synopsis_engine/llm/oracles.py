@@ -29,9 +29,9 @@ with d as (select doc_id, coalesce(text, '') as t, {_WORDS} as w from documents)
    len(regexp_extract_all(t, '[#*$%&|<>]'))::bigint as n_symbols,
    list_filter(string_split(t, chr(10)), lambda l: regexp_matches(l, '[^\\x20\\x09-\\x0D]')) as lines,
    len(string_split(t, chr(10))) as n_lines, regexp_matches(t, '\\p{{L}}') as letter,
-   len(list_filter(w, x -> regexp_matches(x, '\\p{{L}}'))) as n_lettered,
-   len(list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '(\\.\\.\\.|…)[\\x20\\x09-\\x0D]*\\z'))) as n_broken,
-   len(list_filter(string_split(t, chr(10)), x -> regexp_matches(x, '\\A[\\x20\\x09-\\x0D]*[-*•‣·]'))) as n_bullets,
+   len(list_filter(w, lambda x: regexp_matches(x, '\\p{{L}}'))) as n_lettered,
+   len(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '(\\.\\.\\.|…)[\\x20\\x09-\\x0D]*\\z'))) as n_broken,
+   len(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '\\A[\\x20\\x09-\\x0D]*[-*•‣·]'))) as n_bullets,
    length(regexp_replace(t, '[^0-9]', '', 'g')) as n_digits, length(regexp_replace(t, '[^A-Z]', '', 'g')) as n_capitals,
    length(regexp_replace(t, '[^A-Za-z]', '', 'g')) as n_ascii, len(regexp_extract_all(t, 'https?://')) as n_links,
    coalesce(rep.n, 0)::bigint as n_repeat_words
