@@ -28,8 +28,9 @@ W, D = 256, 5
 H4 = win.Sliding(4 * 3600, 3600)
 T4 = win.tumbling(4 * 3600)
 UNEVEN = win.Sliding(5 * 3600, 2 * 3600)
-CM, AGMS = CountMin(width=W, depth=D), FastAgms(width=W, depth=D)
-HLL, BLOOM, CUCKOO = HyperLogLog(4096), BloomFilter(1024, 4), CuckooFilter(8, 1 << 10, 8)
+PORTABLE = "portable"  # cells that DuckDB gives as well
+CM, AGMS = CountMin(width=W, depth=D, hash=PORTABLE), FastAgms(width=W, depth=D, hash=PORTABLE)
+HLL, BLOOM, CUCKOO = HyperLogLog(4096, PORTABLE), BloomFilter(1024, 4, hash=PORTABLE), CuckooFilter(8, 1 << 10, 8, PORTABLE)
 DD, EQW, EQD = DDSketch(alpha=0.05), EquiWidthHistogram(lo=0.0, hi=110000.0, n_buckets=100), EquiDepthHistogram(alpha=0.1, n_buckets=20)
 GAMMA = DD.gamma
 

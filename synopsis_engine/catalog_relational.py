@@ -193,7 +193,7 @@ def _(e):
     return e.groupBy("event_type").agg(F.count_if(F.col("value") > 50).alias("high"), F.count_if(F.col("value") <= 50).alias("low"))
 
 
-_CM = CountMin(width=256, depth=5)
+_CM = CountMin(width=256, depth=5, hash="portable")
 
 
 @add("agg_rollup_states", f"with f as (select {sql_fingerprint('user_id')} as x from events) select r, c, count(*)::bigint as v from ({' union all '.join(f'select {r} as r, {sql_row_hash("x", r, 256)} as c from f' for r in range(5))}) group by all", "events")

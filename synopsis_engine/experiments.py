@@ -48,11 +48,11 @@ def builders(spark: SparkSession, d: str, scope: list[str]) -> dict:
     cells = {
         "equi_width": (EquiWidthHistogram(lo=0.0, hi=110000.0, **PRESETS["equi_width"]), "l_extendedprice"),
         "equi_depth": (EquiDepthHistogram(**PRESETS["equi_depth"]), "l_extendedprice"),
-        "count_min": (CountMin(**PRESETS["count_min"], hash="fast"), "l_partkey"),
-        "fast_agms": (FastAgms(**PRESETS["fast_agms"], hash="fast"), "l_partkey"),
+        "count_min": (CountMin(**PRESETS["count_min"]), "l_partkey"),
+        "fast_agms": (FastAgms(**PRESETS["fast_agms"]), "l_partkey"),
         "bloom": (BloomFilter(**PRESETS["bloom"]), "l_partkey"),
         "cuckoo": (CuckooFilter(**PRESETS["cuckoo"]), "l_partkey"),
-        "hyperloglog": (HyperLogLog(**PRESETS["hyperloglog"], hash="fast"), "l_partkey"),
+        "hyperloglog": (HyperLogLog(**PRESETS["hyperloglog"]), "l_partkey"),
         "ddsketch": (DDSketch(**PRESETS["ddsketch"]), "l_extendedprice"),
     }
     out = {n: (lambda s=s, k=k: s.partial(li, scope, k)) for n, (s, k) in cells.items()}
@@ -80,7 +80,7 @@ SLIDING = win.Sliding(4 * 3600, 3600)
 
 
 def overlap(spark: SparkSession, d: str) -> dict[str, float]:
-    ev, s, out = table(spark, d, "events"), CountMin(width=256, depth=5, hash="fast"), {}
+    ev, s, out = table(spark, d, "events"), CountMin(width=256, depth=5), {}
     for c in (1, 2, 4, 8, 16, 32):
         w = win.Sliding(c * 3600, 3600)
         out[f"bucketing x{c}"] = metrics.seconds(lambda w=w: baselines.distributed_bucketing(ev, s, "ts", w, "user_id"))
@@ -90,7 +90,7 @@ def overlap(spark: SparkSession, d: str) -> dict[str, float]:
 
 def sources(spark: SparkSession, d: str) -> dict[str, float]:
     """k partitions of input; the centralized one-off takes them all in one task."""
-    li, s = table(spark, d, "lineitem"), CountMin(**PRESETS["count_min"], hash="fast")
+    li, s = table(spark, d, "lineitem"), CountMin(**PRESETS["count_min"])
     out = {f"{k} sources": metrics.seconds(lambda k=k: s.partial(li.coalesce(k) if k < 2 else li.repartition(k), [], "l_partkey")) for k in (1, 2, 4, 8)}
     out["centralized"] = metrics.seconds(lambda: s.partial(li.coalesce(1), [], "l_partkey"))
     return out | {f"speed-up of {k} sources": metrics.speedup(out[f"{k} sources"], out["centralized"]) for k in (1, 2, 4, 8)}
@@ -99,7 +99,7 @@ def sources(spark: SparkSession, d: str) -> dict[str, float]:
 def windows(spark: SparkSession, d: str) -> dict[str, float]:
     """Four synopses over sliding windows: a copy for each window, or slices; wavelets by their nested manager."""
     ev, out = table(spark, d, "events"), {}
-    for name, s, key in (("count_min", CountMin(width=256, hash="fast"), "user_id"), ("equi_width", EquiWidthHistogram(lo=0.0, hi=1000.0), "value"), ("reservoir", ReservoirSample(1000), "value")):
+    for name, s, key in (("count_min", CountMin(width=256), "user_id"), ("equi_width", EquiWidthHistogram(lo=0.0, hi=1000.0), "value"), ("reservoir", ReservoirSample(1000), "value")):
         for how in ("bucketing", "slicing"):
             out[f"{name} {how}"] = metrics.seconds(lambda s=s, key=key, how=how: SynopsisJob(ev, s, key, "ts", SLIDING, row_id="event_id", windowing=how).synopses())
     seq = win.global_index(ev, F.col("event_id"), ["event_id"])
@@ -109,7 +109,7 @@ def windows(spark: SparkSession, d: str) -> dict[str, float]:
 
 def library(spark: SparkSession, d: str) -> dict[str, float]:
     li = table(spark, d, "lineitem").withColumn("p", F.col("l_partkey") % 256)
-    own, wrapped, out = HyperLogLog(4096, hash="fast"), baselines.BuiltinHll(12), {}
+    own, wrapped, out = HyperLogLog(4096), baselines.BuiltinHll(12), {}
     for kind, scope in (("global", []), ("stratified", ["p"])):
         out[f"own {kind}"] = metrics.seconds(lambda scope=scope: own.distinct(own.partial(li, scope, "l_orderkey"), scope))
         out[f"library {kind}"] = metrics.seconds(lambda scope=scope: baselines.library_distinct(li, "l_orderkey", scope))
@@ -124,7 +124,7 @@ def late_elements(spark: SparkSession, d: str) -> dict[str, float]:
     ev = table(spark, d, "events")
     late, on_time, out = ev.where("event_id % 10 = 3"), ev.where("event_id % 10 <> 3"), {}
     for traits in (LINEAR, COMMUTATIVE, MERGEABLE):
-        s = with_traits(CountMin(width=256, hash="fast"), traits)
+        s = with_traits(CountMin(width=256), traits)
         for kind, w in (("sliding", SLIDING), ("count", win.CountWindow(1000))):
             job = SynopsisJob(on_time, s, "user_id", "ts", w, row_id="event_id")
             name = "invertible" if traits.invertible else "commutative" if traits.commutative else "mergeable"
@@ -142,7 +142,7 @@ def evaluators(spark: SparkSession, d: str) -> dict[str, float]:
     ev, out = table(spark, d, "events"), {}
     asked = ev.where("event_type = 'view'").select(F.col("event_id").alias("q"), F.col("ts").alias("q_arrival"), (F.col("ts") - F.expr("interval 2 hours")).alias("q_ts"), "user_id", "event_type")
     for kind, more in (("global", {}), ("stratified", {"output": "stratified", "partition_by": "event_type"})):
-        base = SynopsisJob(ev, CountMin(width=256, hash="fast"), "user_id", "ts", SLIDING, queries=asked, **more)
+        base = SynopsisJob(ev, CountMin(width=256), "user_id", "ts", SLIDING, queries=asked, **more)
         states = base.synopses().cache()
         states.count()
         for how in ("latest", "timestamped"):
@@ -152,7 +152,7 @@ def evaluators(spark: SparkSession, d: str) -> dict[str, float]:
 
 
 def skew(spark: SparkSession, d: str) -> dict[str, float]:
-    s, li = CountMin(width=65536, hash="fast"), table(spark, d, "lineitem")
+    s, li = CountMin(width=65536), table(spark, d, "lineitem")
     inputs = {kind: generate(spark, kind, 500_000) for kind in ("uniform", "normal", "zipf")}
     inputs["lineitem"] = li.select(F.col("l_suppkey").alias("key"))
     inputs["lineitem, wide"] = li.withColumn("key", F.col("l_suppkey"))
@@ -168,7 +168,7 @@ def skew(spark: SparkSession, d: str) -> dict[str, float]:
 
 def moved(spark: SparkSession, d: str) -> dict[str, float]:
     """Megabytes through exchanges by windowing, and of packed states."""
-    ev, s, out = table(spark, d, "events"), CountMin(width=256, hash="fast"), {}
+    ev, s, out = table(spark, d, "events"), CountMin(width=256), {}
     for how in ("bucketing", "slicing"):
         out[f"MB by {how}"] = metrics.shuffle_bytes(SynopsisJob(ev, s, "user_id", "ts", SLIDING, windowing=how).synopses()) / 1e6
     n = SynopsisJob(ev, s, "user_id", "ts", SLIDING).windows().count()

@@ -2,7 +2,8 @@
 
 A cell synopsis expands an element to cells (`expand`), and combines equal cells by sum, max or or. `partial` groups
 by scope and cell, so each task aggregates before the exchange and the merge runs in parallel over cells.
-Null keys and values are ignored. States of different parameters refuse to merge.
+Null keys and values are ignored. States of different parameters refuse to merge. hash="fast" is for jobs; "portable" gives the cells
+that SQL elsewhere gives, at a multiple of the cost.
 """
 
 from __future__ import annotations
@@ -90,7 +91,7 @@ class _Matrix(CellSynopsis):
     width: int = 65536
     depth: int = 5
     seed: int = 42
-    hash: str = "portable"
+    hash: str = "fast"
     cell = ("r", "c")
 
     def _cells(self, x: Column, value) -> Column:
@@ -288,7 +289,7 @@ class HyperLogLog(CellSynopsis):
     """Distinct counts with standard error 1.04 / sqrt(registers); a power of two of registers."""
 
     registers: int = 4096
-    hash: str = "portable"
+    hash: str = "fast"
     traits = COMMUTATIVE
     cell = ("reg",)
     how = "max"
@@ -330,6 +331,7 @@ class BloomFilter(CellSynopsis):
     bits: int = 128
     hashes: int = 4
     seed: int = 42
+    hash: str = "fast"
     traits = COMMUTATIVE
     cell = ("pos",)
     how = "max"
@@ -343,14 +345,14 @@ class BloomFilter(CellSynopsis):
         return F.array(*[hashing.row_hash(x, 100 + i, self.bits, self.seed) for i in range(self.hashes)])
 
     def expand(self, df: DataFrame, key: Column, weight: Column) -> DataFrame:
-        return df.withColumn("pos", F.explode(self.positions(fingerprint(key)))).withColumn("v", F.lit(1))
+        return df.withColumn("pos", F.explode(self.positions(fingerprint(key, self.hash)))).withColumn("v", F.lit(1))
 
     def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
         return self.contains(states, queries, on, key)
 
     def contains(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
         """queries with member."""
-        asked = distinct_requests(queries, on, key).withColumn("pos", F.explode(F.array_distinct(self.positions(fingerprint(F.col("_key"))))))
+        asked = distinct_requests(queries, on, key).withColumn("pos", F.explode(F.array_distinct(self.positions(fingerprint(F.col("_key"), self.hash)))))
         found = asked.join(states.select(*on, "pos", "v"), [*on, "pos"], "left")
         found = found.groupBy(*on, "_key").agg((F.count("v") == F.count("pos")).alias("member"))
         return given_back(queries, found, on, key, "member", F.lit(False))
@@ -370,11 +372,12 @@ class CuckooFilter(CellSynopsis):
     fp_bits: int = 8
     buckets: int = 1 << 15
     slots: int = 8
+    hash: str = "fast"
     cell = ("b1", "b2", "fp")
 
     def _place(self, key: Column) -> tuple[Column, Column, Column]:
-        fp = (fingerprint(key, part=1) % ((1 << self.fp_bits) - 1) + 1).cast("long")
-        i = (fingerprint(key) % self.buckets).cast("long")
+        fp = (fingerprint(key, self.hash, 1) % ((1 << self.fp_bits) - 1) + 1).cast("long")
+        i = (fingerprint(key, self.hash) % self.buckets).cast("long")
         j = i.bitwiseXOR((fp * 0x5BD1E995) % self.buckets)
         return F.least(i, j), F.greatest(i, j), fp
 

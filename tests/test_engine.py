@@ -207,7 +207,7 @@ def test_plain_count_min_equals_cells(stream_rows):
     from synopsis_engine.functions.hashing import fingerprint
 
     fps = [r[0] for r in stream_rows.select(fingerprint(F.col("key"))).collect()]
-    cells = CountMin(width=64, depth=3).partial(stream_rows, [], "key")
+    cells = CountMin(width=64, depth=3, hash="portable").partial(stream_rows, [], "key")
     assert {(r["r"], r["c"]): r["v"] for r in cells.collect()} == dict(baselines.plain_count_min(fps, 64, 3))
     assert all(0 < x < PRIME for x in coefficients(3, 4))
 
