@@ -45,7 +45,7 @@ from .common import chunks, plain_docs, scratch, text_bytes
 WIDTH, BATCHES = 13, 2
 NO_ID = np.iinfo(np.int64).max
 CHUNK_BYTES, MOST_CHUNK, BYTES_A_ROW = 2 << 20, 16 << 20, 16 << 10
-RANGE_BYTES = 16 << 20
+RANGE_BYTES = 8 << 20
 
 PACKED = "slot int, uid binary, kind int, at long, body binary"
 RUNS = "slot int, run int, body binary"
