@@ -697,7 +697,7 @@ def sql_timestamped(by: str, newest: int) -> str:
 
 def _answers(spark, d, kind: str, by: str | None, newest: int = 120) -> DataFrame:
     out = {"output": "stratified", "partition_by": by} if by else {}
-    j = job(spark, d, H4, queries=requests(spark, d), evaluate=kind, newest=newest, **out)
+    j = job(spark, d, H4, queries=requests(spark, d), evaluate=kind, newest=newest, windowing="cost", **out)
     return j.answers().select("q_id", "window_end", "estimate")
 
 

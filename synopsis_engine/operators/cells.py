@@ -58,23 +58,26 @@ class CellSynopsis:
             raise ValueError("only states of one type and equal parameters merge")
 
 
+#: What a request is known by while it is looked up: the request itself, and how often it was made.
+REQUEST = ["_q", "_n"]
+
+
 def distinct_requests(queries: DataFrame, on: list[str], key: str) -> DataFrame:
-    """What is asked, once each: on, _key. Nothing else of a request enters the lookup, so its names cannot clash."""
-    return queries.select(*on, F.col(key).alias("_key")).distinct()
+    """Requests once each: _q, _n, on, _key. The other columns of a request stay inside _q, so their names cannot clash."""
+    once = queries.select(F.struct("*").alias("_q")).groupBy("_q").agg(F.count("*").alias("_n"))
+    return once.select(*REQUEST, *[F.col("_q")[c].alias(c) for c in on], F.col("_q")[key].alias("_key"))
 
 
-def given_back(queries: DataFrame, found: DataFrame, on: list[str], key: str, name: str, absent: Column) -> DataFrame:
-    """queries, each as often as it was made, with the answer `name` of found(on, _key, name)."""
-    found = found.select(*[F.col(c).alias(f"_on{i}") for i, c in enumerate([*on, "_key"])], F.col(name).alias("_answer"))
-    same = reduce(and_, [queries[c].eqNullSafe(found[f"_on{i}"]) for i, c in enumerate([*on, key])])
-    met = queries.join(found, same, "left")
-    return met.select(*[queries[c] for c in queries.columns], F.coalesce(met["_answer"], absent).alias(name))
+def given_back(found: DataFrame, name: str, absent: Column) -> DataFrame:
+    """The requests of found(_q, _n, name), each as often as it was made, with their answer."""
+    often = found.select("_q", F.explode(F.sequence(F.lit(1), F.col("_n").cast("int"))), F.coalesce(name, absent).alias("_answer"))
+    return often.select("_q.*", F.col("_answer").alias(name))
 
 
 def meet(asked: DataFrame, cells: DataFrame, on: list[str]) -> DataFrame:
     """Requests with all cells of their scope: states of some hundred cells, so the join is on the scope alone. Without a scope
     the single state is sent to every request, its size being that of one synopsis."""
-    return asked.join(cells, on) if on else asked.join(F.broadcast(cells))
+    return asked.join(cells, on, "left") if on else asked.join(F.broadcast(cells), how="left")
 
 
 def per_scope(queries: DataFrame, values: DataFrame, on: list[str], absent: Column) -> DataFrame:
@@ -103,7 +106,7 @@ class _Matrix(CellSynopsis):
         return hashed.withColumn("_cell", F.explode(self._cells(F.col("_x"), value))).select("*", "_cell.*")
 
     def _lookup(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
-        """Distinct requests (on, _key) with _x, r, and the cell's v (0 where the state has none)."""
+        """Distinct requests with _x, r, and the cell's v (0 where the state has none)."""
         asked = self._exploded(distinct_requests(queries, on, key), F.col("_key"), lambda x, r: F.lit(0)).drop("_cell", "v")
         held = states.select(*on, "r", "c", "v")
         return asked.join(held, [*on, "r", "c"], "left").withColumn("v", F.coalesce("v", F.lit(0).cast("long")))
@@ -122,8 +125,8 @@ class CountMin(_Matrix):
 
     def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
         """queries with estimate; `on` are scope columns that states and queries share."""
-        found = self._lookup(states, queries, on, key).groupBy(*on, "_key").agg(F.min("v").alias("estimate"))
-        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
+        found = self._lookup(states, queries, on, key).groupBy(*REQUEST).agg(F.min("v").alias("estimate"))
+        return given_back(found, "estimate", F.lit(0).cast("long"))
 
     def top_k(self, states: DataFrame, candidates: DataFrame, on: list[str], key: str, k: int) -> DataFrame:
         points = self.point(states, candidates, on, key)
@@ -161,8 +164,8 @@ class FastAgms(_Matrix):
         sign = F.when(F.lit(False), 0)
         for r in range(self.depth):
             sign = sign.when(F.col("r") == r, hashing.sign_hash(F.col("_x"), r, self.seed))
-        found = self._median(found.withColumn("e", F.col("v") * sign), [*on, "_key"], "e")
-        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
+        found = self._median(found.withColumn("e", F.col("v") * sign), REQUEST, "e")
+        return given_back(found, "estimate", F.lit(0).cast("long"))
 
 
 @dataclass(frozen=True)
@@ -194,7 +197,7 @@ class EquiWidthHistogram(CellSynopsis):
         share = F.when(F.col("bucket") < 0, F.when(F.col("_key") >= self.lo, 1.0).otherwise(0.0)).when(F.col("bucket") >= self.n_buckets, 0.0)
         share = share.otherwise(F.greatest(F.lit(0.0), F.least(F.lit(1.0), (F.col("_key") - left) / step)))
         met = meet(asked, states.select(*on, "bucket", "v"), on)
-        return given_back(queries, met.groupBy(*on, "_key").agg(F.sum(F.col("v") * share).alias("estimate")), on, key, "estimate", F.lit(0.0))
+        return given_back(met.groupBy(*REQUEST).agg(F.sum(F.col("v") * share).alias("estimate")), "estimate", F.lit(0.0))
 
     def density(self, states: DataFrame, x: float) -> DataFrame:
         at = math.floor((x - self.lo) / (self.hi - self.lo) * self.n_buckets)
@@ -257,8 +260,8 @@ class DDSketch(CellSynopsis):
     def point(self, states: DataFrame, queries: DataFrame, on: list[str], key: str) -> DataFrame:
         """queries with the elements in bins up to their key."""
         met = meet(distinct_requests(queries, on, key), states.withColumn("_value", self.value()).select(*on, "_value", "v"), on)
-        found = met.groupBy(*on, "_key").agg(F.sum(F.when(F.col("_value") <= F.col("_key"), F.col("v")).otherwise(0)).alias("estimate"))
-        return given_back(queries, found, on, key, "estimate", F.lit(0).cast("long"))
+        found = met.groupBy(*REQUEST).agg(F.sum(F.when(F.col("_value") <= F.col("_key"), F.col("v")).otherwise(0)).alias("estimate"))
+        return given_back(found, "estimate", F.lit(0).cast("long"))
 
     def rank(self, states: DataFrame, scope: list[str], x: float) -> DataFrame:
         """Elements in bins up to x."""
@@ -354,8 +357,8 @@ class BloomFilter(CellSynopsis):
         """queries with member."""
         asked = distinct_requests(queries, on, key).withColumn("pos", F.explode(F.array_distinct(self.positions(fingerprint(F.col("_key"), self.hash)))))
         found = asked.join(states.select(*on, "pos", "v"), [*on, "pos"], "left")
-        found = found.groupBy(*on, "_key").agg((F.count("v") == F.count("pos")).alias("member"))
-        return given_back(queries, found, on, key, "member", F.lit(False))
+        found = found.groupBy(*REQUEST).agg((F.count("v") == F.count("pos")).alias("member"))
+        return given_back(found, "member", F.lit(False))
 
     def fill(self, states: DataFrame, scope: list[str]) -> DataFrame:
         """Share of set bits, and the cardinality it speaks for."""
@@ -396,8 +399,7 @@ class CuckooFilter(CellSynopsis):
         b1, b2, fp = self._place(F.col("_key"))
         asked = distinct_requests(queries, on, key).withColumns({"b1": b1, "b2": b2, "fp": fp})
         held = states.where(F.col("v") > 0).select(*on, "b1", "b2", "fp", F.lit(True).alias("member"))
-        found = asked.join(held, [*on, "b1", "b2", "fp"], "left_semi").withColumn("member", F.lit(True))
-        return given_back(queries, found, on, key, "member", F.lit(False))
+        return given_back(asked.join(held, [*on, "b1", "b2", "fp"], "left"), "member", F.lit(False))
 
     def load(self, states: DataFrame, scope: list[str]) -> DataFrame:
         return states.groupBy(*scope).agg((F.sum("v") / (self.buckets * self.slots)).alias("load"))
