@@ -191,7 +191,7 @@ OVER_CORES = ("cores", "cost", "windows", "library", "late", "evaluate")
 
 def run(what: str, d: str, cores: int) -> dict[str, float]:
     spark = session(cores)
-    table(spark, d, "events").agg(F.sum(F.xxhash64("user_id"))).collect()  # loads classes
+    table(spark, d, "events").agg(F.max(F.xxhash64("user_id"))).collect()  # loads classes
     out = WHAT[what](spark, d)
     return out | {f"one thread {n}": s for n, s in one_thread(spark, d).items()} if what == "cost" and cores == CORES[0] else out
 
