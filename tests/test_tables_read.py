@@ -17,3 +17,8 @@ def _read(spark, name: str, table: str):
 def test_generated_addresses_are_those_of_events(spark):
     got, n = _read(spark, "gen_ip_cells", "events")
     assert {r["n"] for r in got.groupBy("r").agg({"v": "sum"}).withColumnRenamed("sum(v)", "n").collect()} == {n}
+
+
+def test_normal_keys_are_those_of_events(spark):
+    got, n = _read(spark, "gen_normal_counts", "events")
+    assert got.selectExpr("sum(n)").head()[0] == n
