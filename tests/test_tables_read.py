@@ -22,3 +22,8 @@ def test_generated_addresses_are_those_of_events(spark):
 def test_normal_keys_are_those_of_events(spark):
     got, n = _read(spark, "gen_normal_counts", "events")
     assert got.selectExpr("sum(n)").head()[0] == n
+
+
+def test_uniform_keys_are_those_of_events(spark):
+    got, n = _read(spark, "gen_uniform_counts", "events")
+    assert got.selectExpr("sum(n)").head()[0] == n
