@@ -27,3 +27,8 @@ def test_normal_keys_are_those_of_events(spark):
 def test_uniform_keys_are_those_of_events(spark):
     got, n = _read(spark, "gen_uniform_counts", "events")
     assert got.selectExpr("sum(n)").head()[0] == n
+
+
+def test_zipf_keys_are_those_of_events(spark):
+    got, n = _read(spark, "gen_zipf_counts", "events")
+    assert got.selectExpr("sum(n)").head()[0] == n
