@@ -32,3 +32,8 @@ def test_uniform_keys_are_those_of_events(spark):
 def test_zipf_keys_are_those_of_events(spark):
     got, n = _read(spark, "gen_zipf_counts", "events")
     assert got.selectExpr("sum(n)").head()[0] == n
+
+
+def test_local_ranges_are_those_of_every_customer(spark):
+    got, _ = _read(spark, "manager_local_ranges", "orders")
+    assert got.count() == 4 * spark.read.parquet(f"{SMALL}/orders.parquet").select("o_custkey").distinct().count()
