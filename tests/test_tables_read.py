@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from synopsis_engine import catalog
+from synopsis_engine.plans import planner
 
 from .conftest import SMALL
 
@@ -37,3 +38,9 @@ def test_zipf_keys_are_those_of_events(spark):
 def test_local_ranges_are_those_of_every_customer(spark):
     got, _ = _read(spark, "manager_local_ranges", "orders")
     assert got.count() == 4 * spark.read.parquet(f"{SMALL}/orders.parquet").select("o_custkey").distinct().count()
+
+
+def test_every_event_gets_its_decisions(spark):
+    got, n = _read(spark, "planner_decisions", "events")
+    rows = [tuple(r)[1:] for r in got.collect()]
+    assert len(rows) == n and set(rows) == set(planner.decisions())
