@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from synopsis_engine import catalog
+from synopsis_engine.functions import windows as win
 from synopsis_engine.plans import planner
 
 from .conftest import SMALL
@@ -44,3 +45,9 @@ def test_every_event_gets_its_decisions(spark):
     got, n = _read(spark, "planner_decisions", "events")
     rows = [tuple(r)[1:] for r in got.collect()]
     assert len(rows) == n and set(rows) == set(planner.decisions())
+
+
+def test_updates_are_counted_on_events(spark):
+    got, _ = _read(spark, "updates_per_element", "events")
+    want = [(h, s, *(planner.updates_per_element(win.Sliding(h * 3600, s * 3600), k) for k in ("bucketing", "slicing"))) for h, s in catalog.CONFIGS]
+    assert sorted(map(tuple, got.collect())) == sorted(want)
